@@ -2,35 +2,117 @@
 
 from __future__ import annotations
 
+import hashlib
 import zlib
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopreach.llm import decontaminate, packing, simhash
+from hopreach.llm import chat, decontaminate, language, line_quality, packing, quality_rules, secrets, sharding, simhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def _sha256(text: str) -> str:
+    return hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest()
+
+
+def _part_of(doc_id: str, n: int) -> Column:
+    """crc32 of the id as text, modulo ``n``."""
+    return F.crc32(F.col(doc_id).cast("string").cast("binary")) % n
+
+
+def op1_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    said = "</s>[INST] ok [/INST]"
+    planted = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").union(planted)
+    formatted = chat.format_conversations(rows)
+    schema = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
+
+    def digest(batches):
+        for batch in batches:
+            out = []
+            for r in batch.to_pylist():
+                turns = chat.parse(r["formatted"])
+                loss = "".join(chat.unescape(r["formatted"][a:b]) for a, b in chat.masked_runs(r["token_starts"], r["token_ends"], r["loss_mask"]))
+                out.append((r["conv_id"], len(turns), _sha256("".join(f"{role}\n{text}\n" for role, text in turns)), len(loss), _sha256(loss), len(r["formatted"])))
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64()))], ["conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"])
+
+    return formatted.select("conv_id", "formatted", "token_starts", "token_ends", "loss_mask").mapInArrow(digest, schema)
+
+
 def op2_bin_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     digest = {"ids_crc32": lambda ids: zlib.crc32(ids.astype("<u4").tobytes())}
     return packing.pack(_table(spark, sf_dir, "documents"), digests=digest, keep_ids=False)
 
 
+def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = quality_rules.judge(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "quality")
+
+
 def op4_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = simhash.near_duplicates(_table(spark, sf_dir, "documents"))
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    out = language.identify(docs, teach=F.coalesce(_part_of("doc_id", 3) != 1, F.lit(False)))
+    return out.select("doc_id", (_part_of("doc_id", 3) == 1).alias("held_out"), "lang_pred", "score")
+
+
+def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    model = line_quality.train(docs, _table(spark, sf_dir, "labels"), teach=_part_of("doc_id", 5) != 0)
+    out = line_quality.score(docs, model)
+    return out.select("doc_id", (_part_of("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
+def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = secrets.scan(_table(spark, sf_dir, "documents"))
+
+    def shown(spans: Column) -> Column:
+        return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["start"], x["end"])), ",")
+
+    def of(kind: str) -> Column:
+        return F.size(F.filter("spans", lambda x: x["kind"] == kind)).cast("long").alias(f"n_{kind}")
+
+    base = F.filter("spans", lambda x: x["kind"].isin(*secrets.BASE_KINDS))
+    return out.select("doc_id", *(of(k) for k in secrets.BASE_KINDS), F.sha2(shown(base), 256).alias("base_sha256"), shown(F.col("spans")).alias("spans"))
+
+
+def op9_vector_bin_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = sharding.shard(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), F.col("shard").cast("int").alias("shard"), "slot", F.lit(None).cast("int").alias("grown_shard"), "tokens")
+
+
 def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = decontaminate.find_hits(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
     listed = F.array_sort(F.transform("items", lambda x: x.cast("string")))
     return out.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(listed, ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
+_OP1_SQL = r"""
+WITH c AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+           UNION ALL SELECT -7, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -7, 1, 'assistant', '</s>[INST] ok [/INST]'),
+m AS (SELECT *, role || chr(0) || text AS s FROM c),
+k AS (SELECT *, (length(s) - length(replace(s, '\', ''))) + (length(s) - length(replace(s, '<|', ''))) // 2 + (length(s) - length(replace(s, '<s>', ''))) // 3
+        + (length(s) - length(replace(s, '</s>', ''))) // 4
+        + (length(s) - length(replace(s, '<<SYS>>', ''))) // 7 + (length(s) - length(replace(s, '<</SYS>>', ''))) // 8
+        + (length(s) - length(replace(s, '[INST]', ''))) // 6 + (length(s) - length(replace(s, '[/INST]', ''))) // 7 AS escapes FROM m)
+SELECT conv_id::BIGINT AS conv_id, count(*)::BIGINT AS n_turns,
+       sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+       coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
+       sha256(coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+       sum(length(role) + length(text) + escapes + 24)::BIGINT AS formatted_chars
+FROM k GROUP BY conv_id
+"""
+
 _OP10_SQL = r"""
 WITH dw AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
 iw AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark),
@@ -49,8 +131,8 @@ FROM dw LEFT JOIN marked USING (doc_id) LEFT JOIN listed USING (doc_id)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_bin_slack_packing, op4_simhash_near_dedup, op10_benchmark_decontamination)}
+    return {f.__name__: f for f in (op1_chat_formatting, op2_bin_slack_packing, op3_quality_rules, op4_simhash_near_dedup, op5_language_id, op7_quality_classifier, op8_secret_scan, op9_vector_bin_sharding, op10_benchmark_decontamination)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_benchmark_decontamination": _OP10_SQL}
+    return {"op1_chat_formatting": _OP1_SQL, "op10_benchmark_decontamination": _OP10_SQL}
