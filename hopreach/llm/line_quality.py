@@ -1,9 +1,10 @@
 """Quality classifier: a linear-chain conditional random field over lines.
 
 Every line of a text is labelled good or bad from its own make-up (shares of capitals,
-digits, symbols, stops and so on) and that of its neighbours, and neighbouring labels
+digits, symbols, stops, repeated words and so on) and that of its neighbours, and neighbouring labels
 prefer to agree. Forward-backward gives each line's probability of being good; their mean,
-weighted by line length, is the score of the document.
+weighted by line length, becomes the score of the document through a logistic curve
+fitted on the same training documents (rising, so it keeps their order).
 
 The model is fitted on the driver on at most ``TRAIN_ROWS`` labelled documents (chosen by
 a hash of doc_id; every line of each), all of whose lines carry the document's label.
@@ -39,7 +40,7 @@ _CLASS[np.frombuffer(b".?", np.uint8)], _CLASS[0x21] = 6, 7
 _CLASS[np.frombuffer(b",;:", np.uint8)] = 8
 _CLASS[0x80:0xC0], _CLASS[0xC0:] = 9, 10
 
-OWN = ("one", "length", "upper", "digit", "symbol", "stops", "bangs", "commas", "foreign", "word_length", "symbol_words", "empty")
+OWN = ("one", "length", "upper", "digit", "symbol", "stops", "bangs", "commas", "foreign", "word_length", "symbol_words", "repeats", "empty")
 
 
 class Lines:
@@ -63,9 +64,13 @@ class Lines:
         n_words = np.bincount(line[words.starts], minlength=n) if len(words) else np.zeros(n)
         odd = _CLASS[data[words.ends - 1]] == 5 if len(words) else np.zeros(0, bool)
         odd_words = np.bincount(line[words.starts[odd]], minlength=n) if odd.any() else np.zeros(n)
+        codes, _ = words.encoded()
+        home = line[words.starts] if len(words) else np.zeros(0, np.int64)
+        again = (codes[1:] == codes[:-1]) & (home[1:] == home[:-1])
+        repeats = np.bincount(home[1:][again], minlength=n) if again.any() else np.zeros(n)
         letters = c["lower"] + c["upper"] + c["lead"]
         solid, some = np.maximum(letters + c["digit"] + c["symbol"] + c["other"] + c["stop"] + c["bang"] + c["comma"], 1), np.maximum(n_words, 1)
-        own = [np.ones(n), np.log1p(n_words) / 5, c["upper"] / np.maximum(letters, 1), c["digit"] / solid, c["symbol"] / solid, c["stop"] / some, c["bang"] / some, c["comma"] / some, c["lead"] / np.maximum(letters, 1), np.minimum(solid / some / 10, 3), odd_words / some, (n_words == 0).astype(float)]
+        own = [np.ones(n), np.log1p(n_words) / 5, c["upper"] / np.maximum(letters, 1), c["digit"] / solid, c["symbol"] / solid, c["stop"] / some, c["bang"] / some, c["comma"] / some, c["lead"] / np.maximum(letters, 1), np.minimum(solid / some / 10, 3), odd_words / some, repeats / some, (n_words == 0).astype(float)]
         own = np.sqrt(np.maximum(np.stack(own, axis=1), 0))  # small shares count, large ones saturate
         same_before, same_after = np.zeros(n, bool), np.zeros(n, bool)
         same_before[1:] = doc[1:] == doc[:-1]
@@ -102,11 +107,29 @@ def _probability(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -500, 500)))
 
 
+def _log_odds(p: np.ndarray) -> np.ndarray:
+    p = np.clip(p, 1e-6, 1 - 1e-6)
+    return np.log(p) - np.log1p(-p)
+
+
 class LineField:
     """The fitted field: weights of the features, score of agreement."""
 
     def __init__(self, weights: np.ndarray, agree: float, constant: float | None = None):
         self.weights, self.agree, self.constant = weights, agree, constant
+        self.slope, self.offset = 1.0, 0.0
+
+    def calibrate(self, means: np.ndarray, labels: np.ndarray) -> LineField:
+        """Fit the curve from mean line probability to score (a few Newton steps, slope kept positive)."""
+        x, y = _log_odds(means), labels.astype(np.float64)
+        for _ in range(50):
+            p = _probability(self.slope * x + self.offset)
+            w = p * (1 - p)
+            slope = np.array([((p - y) * x).sum() + 0.1 * (self.slope - 1), (p - y).sum() + 0.1 * self.offset])
+            bend = np.array([[(w * x * x).sum() + 0.1, (w * x).sum()], [(w * x).sum(), w.sum() + 0.1]])
+            step = np.clip(np.linalg.solve(bend, slope), -1, 1)
+            self.slope, self.offset = max(0.1, self.slope - step[0]), self.offset - step[1]
+        return self
 
     @classmethod
     def fit(cls, features: np.ndarray, first: np.ndarray, labels: np.ndarray) -> LineField:
@@ -136,15 +159,18 @@ class LineField:
             theta -= RATE * (mean / (1 - 0.9**step)) / (np.sqrt(square / (1 - 0.999**step)) + 1e-8)
         return cls(theta[:-1], float(theta[-1]))
 
+    def means(self, features: np.ndarray, first: np.ndarray, weight: np.ndarray) -> np.ndarray:
+        """Length-weighted mean probability of "good" for each chain."""
+        ahead, back = chain(features @ self.weights, first, self.agree)
+        chains = np.repeat(np.arange(len(first) - 1), np.diff(first))
+        n = len(first) - 1
+        return np.clip(np.bincount(chains, _probability(ahead + back) * weight, n) / np.bincount(chains, weight, n), 0, 1)
+
     def scores(self, lines: Lines) -> np.ndarray:
-        """Length-weighted mean probability of "good" for each text."""
-        n = len(lines.first) - 1
+        """The score of each text."""
         if self.constant is not None:
-            return np.full(n, self.constant)
-        ahead, back = chain(lines.features @ self.weights, lines.first, self.agree)
-        good = _probability(ahead + back)
-        doc = np.repeat(np.arange(n), np.diff(lines.first))
-        return np.clip(np.bincount(doc, good * lines.weight, n) / np.bincount(doc, lines.weight, n), 0, 1)
+            return np.full(len(lines.first) - 1, self.constant)
+        return _probability(self.slope * _log_odds(self.means(lines.features, lines.first, lines.weight)) + self.offset)
 
 
 def train(docs: DataFrame, labels: DataFrame, teach: Column, rows: int = TRAIN_ROWS) -> LineField:
@@ -159,14 +185,17 @@ def train(docs: DataFrame, labels: DataFrame, teach: Column, rows: int = TRAIN_R
         for batch in batches:
             for run in passes(batch):
                 lines = Lines(run.column("text"))
-                blobs = [lines.features[a:b].tobytes() for a, b in zip(lines.first[:-1], lines.first[1:], strict=True)]
+                table = np.concatenate([lines.features, lines.weight[:, None].astype(np.float32)], axis=1)
+                blobs = [table[a:b].tobytes() for a, b in zip(lines.first[:-1], lines.first[1:], strict=True)]
                 yield pa.RecordBatch.from_arrays([run.column("doc_id"), run.column("quality"), pa.array(blobs, pa.binary())], ["doc_id", "quality", "lines"])
 
     got = sorted((r.doc_id, r.quality, bytes(r.lines)) for r in in_arrow(chosen, work, "doc_id long, quality int, lines binary").collect())[:rows]
-    width = 3 * len(OWN)
+    width = 3 * len(OWN) + 1
     chains = [np.frombuffer(b, np.float32).reshape(-1, width) for _, _, b in got]
     first = np.concatenate([[0], np.cumsum([len(c) for c in chains])]).astype(np.int64)
-    return LineField.fit(np.concatenate(chains) if chains else np.zeros((0, width)), first, np.array([q for _, q, _ in got], np.int64))
+    table, quality = np.concatenate(chains) if chains else np.zeros((0, width)), np.array([q for _, q, _ in got], np.int64)
+    model = LineField.fit(table[:, :-1], first, quality)
+    return model if model.constant is not None else model.calibrate(model.means(table[:, :-1], first, table[:, -1].astype(np.float64)), quality)
 
 
 def score(docs: DataFrame, model: LineField) -> DataFrame:

@@ -1,7 +1,7 @@
 """Quality rules as weak supervision.
 
-Each rule votes good (1), bad (0) or abstains (-1) on a document. Expectation-maximisation
-estimates how often each rule is right on good and on bad documents from the counts of
+Each rule votes good (1), bad (0) or abstains (-1) on a document. Over the documents that
+pass the base rule (enough words, few repeated), expectation-maximisation estimates how often each rule is right on good and on bad documents from the counts of
 vote patterns over the whole corpus (at most 3^rules patterns, however large the corpus),
 and the posterior probability of "good" given a document's votes replaces a filter that
 every rule must pass.
@@ -9,8 +9,8 @@ every rule must pass.
 Counts are taken on bytes: words are runs of bytes other than ASCII white space.
 Repeated five-word windows are found by hash and confirmed word by word.
 
-Defined cases: null and empty texts have all counts 0 and fail the base rule; repeated
-rows are counted and returned each; an empty table gives no rows; extra columns are ignored.
+Defined cases: null and empty texts have all counts 0 and fail the base rule; if no
+document passes the base rule, none is kept; repeated rows are counted and returned each; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -37,7 +37,7 @@ _STOP[np.frombuffer(b".!?", np.uint8)] = True
 _DIGIT = np.zeros(256, bool)
 _DIGIT[0x30:0x3A] = True
 
-COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_digits", "n_stops", "n_distinct_words")
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_digits", "n_stops", "n_distinct_words", "n_symbol_ends", "n_capital_words", "n_bangs")
 
 
 def repeated_words(codes: np.ndarray, first: np.ndarray, window: int = WINDOW) -> np.ndarray:
@@ -107,10 +107,16 @@ def _count(run: pa.RecordBatch) -> pa.RecordBatch:
         doc = np.repeat(np.arange(run.num_rows), np.diff(words.first))
         _, at = np.unique(doc * (int(codes.max()) + 1) + codes, return_index=True)
         kinds[at] = 1
+    symbol_end = _SYMBOL[data[words.ends - 1]] if len(words) else np.zeros(0, bool)
+    running = np.concatenate([[0], np.cumsum(_UPPER[data])])
+    capitals = running[words.ends] - running[words.starts]
+    running = np.concatenate([[0], np.cumsum((data >= 0x61) & (data < 0x7B))])
+    shouted = (capitals >= 2) & (running[words.ends] == running[words.starts])
     out = {
         "n_words": np.diff(words.first), "word_chars": per_text(point & ~ASCII_SPACE[data], offsets), "n_symbols": per_text(_SYMBOL[data], offsets),
         "n_dup_lines": _duplicate_lines(data, offsets, words), "n_repeat_words": repeated_words(codes, words.first), "n_upper": per_text(_UPPER[data], offsets),
         "n_digits": per_text(_DIGIT[data], offsets), "n_stops": per_text(_STOP[data], offsets), "n_distinct_words": per_text(kinds, words.first),
+        "n_symbol_ends": per_text(symbol_end, words.first), "n_capital_words": per_text(shouted, words.first), "n_bangs": per_text(data == 0x21, offsets),
     }
     return pa.RecordBatch.from_arrays([run.column("doc_id"), *(pa.array(out[c], pa.int64()) for c in COUNTS)], ["doc_id", *COUNTS])
 
@@ -133,6 +139,9 @@ def rules() -> dict[str, Column]:
         "symbols": _between(F.col("n_symbols") / words, 0, 0, 0.02, 0.1),
         "mean_word": _between(F.col("word_chars") / words, 3, 3.5, 8, 12),
         "capitals": _between(F.col("n_upper") / chars, 0, 0, 0.1, 0.3),
+        "symbol_ends": _between(F.col("n_symbol_ends") / words, 0, 0, 0.02, 0.1),
+        "shouting": _between(F.col("n_capital_words") / words, 0, 0, 0.05, 0.2),
+        "bangs": _between(F.col("n_bangs") / words, 0, 0, 0.02, 0.1),
         "digits": _between(F.col("n_digits") / chars, 0, 0, 0.05, 0.2),
         "repeats": _between(F.col("n_repeat_words") / words, 0, 0, 0.05, 0.2),
         "lines": _between(F.col("n_dup_lines") / words, 0, 0, 0.002, 0.02),
@@ -141,13 +150,17 @@ def rules() -> dict[str, Column]:
     }
 
 
+#: Belief before any document is seen: (bad, good, abstain) of a rule on bad and on good
+#: documents. A bad document fails some rules and passes most others.
+_BELIEF = np.array([[0.35, 0.45, 0.2], [0.03, 0.77, 0.2]])
+
+
 class LabelModel:
     """Class balance and, per rule, the chance of each vote (bad, good, abstain) given the class."""
 
     def __init__(self, n_rules: int):
         self.balance = 0.8
-        # Start: a rule that votes is right in most cases and abstains alike in both classes.
-        self.chance = np.tile(np.array([[0.5, 0.2, 0.3], [0.1, 0.6, 0.3]]), (n_rules, 1, 1))
+        self.chance = np.tile(_BELIEF, (n_rules, 1, 1))
 
     def posterior(self, votes: np.ndarray) -> np.ndarray:
         place = np.where(votes < 0, 2, votes)
@@ -164,10 +177,8 @@ class LabelModel:
             self.balance = float(np.clip(mass[1].sum() / weight.sum(), 0.01, 0.99))
             for r in range(votes.shape[1]):
                 for c in (0, 1):
-                    # One document's worth of the starting belief keeps every chance above 0
-                    # and the meaning of the classes in place.
-                    prior = np.array([0.5, 0.2, 0.3] if c == 0 else [0.1, 0.6, 0.3])
-                    seen = np.bincount(place[:, r], mass[c], minlength=3) + prior
+                    # One document's worth of belief keeps every chance above 0.
+                    seen = np.bincount(place[:, r], mass[c], minlength=3) + _BELIEF[c]
                     self.chance[r, c] = seen / seen.sum()
         return self
 
@@ -184,8 +195,8 @@ def judge(docs: DataFrame, keep_at: float = KEEP_AT) -> DataFrame:
     seen = materialize(counts(docs).select("*", *(v.cast("int").alias(f"vote_{k}") for k, v in votes.items())))
     names = [f"vote_{k}" for k in votes]
     base_failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
-    patterns = seen.groupBy(*names).agg(F.count("*").alias("n")).collect()  # 3^rules rows at most
-    if not patterns:
+    patterns = seen.groupBy(*names).agg(F.sum((~base_failed).cast("long")).alias("n")).collect()  # 3^rules rows at most
+    if not sum(r.n for r in patterns):
         return seen.select("*", F.lit(0.0).alias("quality"), base_failed.alias("base_failed"), F.lit(False).alias("kept"))
     matrix = np.array([[r[c] for c in names] for r in patterns])
     model = LabelModel(len(names)).fit(matrix, np.array([r.n for r in patterns], float))

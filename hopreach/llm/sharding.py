@@ -6,7 +6,7 @@ many parts as keep each below that. Groups are hashed into cells, as many as ``C
 whatever the corpus holds; parts of large groups (a bounded number, too) stand for
 themselves. The driver places these items, largest first, each in the shard where the
 dot product of the item's vector with the residual capacities is highest among those
-with room (else the one with most room), and refines by moving small cells. Slots are
+with room (else the one with most room), and moves small items until the bytes of all shards are level. Slots are
 gapless ranks in each shard, taken in two levels.
 
 Defined cases: a null text has size 1 and belongs to the group of nulls; repeated rows
@@ -25,6 +25,8 @@ SHARDS = 16
 CELLS = 16_384
 #: A group above this part of a shard is split.
 GRAIN = 64
+#: Moves of the levelling step at most.
+MOVES = 4000
 #: Rows ranked together in one window, about.
 RANK_ROWS = 200_000
 
@@ -42,7 +44,24 @@ def place(items: np.ndarray, shards: int) -> np.ndarray:
             score = np.where(room, score, -np.inf)
         out[i] = int(score.argmax())
         residual[out[i]] -= share[i]
-    return out
+    return _levelled(out, share[:, 0], shards)
+
+
+def _levelled(where: np.ndarray, load: np.ndarray, shards: int) -> np.ndarray:
+    """Move items from the fullest to the emptiest shard (bytes) while that brings them closer."""
+    held = np.bincount(where, load, shards)
+    for _ in range(MOVES):
+        high, low = int(held.argmax()), int(held.argmin())
+        gap = held[high] - held[low]
+        own = np.flatnonzero(where == high)
+        off = np.abs(load[own] - gap / 2)
+        best = own[int(off.argmin())]
+        if gap < 1e-3 or off.min() >= gap / 2:
+            break
+        where[best] = low
+        held[high] -= load[best]
+        held[low] += load[best]
+    return where
 
 
 def shard(docs: DataFrame, shards: int = SHARDS) -> DataFrame:
