@@ -169,19 +169,32 @@ def shingle_counts(docs: DataFrame, index: WindowIndex) -> np.ndarray:
     return counts
 
 
+def _items(benchmark: DataFrame) -> DataFrame:
+    return benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null")
+
+
+def _index(docs: DataFrame, benchmark: DataFrame, window: int, broadcast_bytes: int) -> WindowIndex | None:
+    """The index of the benchmark's windows with rarity taken from ``docs``; None if the
+    benchmark is too long to send to every task."""
+    items = _items(benchmark)
+    if items.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0))).first()[0] > broadcast_bytes:
+        return None
+    rows = items.collect()  # of checked size
+    index = WindowIndex([r.item_id for r in rows], pa.array([r.text for r in rows], pa.string()), window)
+    if index.windows:
+        index.probe_by(shingle_counts(docs, index))
+    return index
+
+
 def find_hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """One row per document: words, words inside benchmark windows, the items found, and
     the hit runs as word positions. Rows: ``RESULT``."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null")
-    size = items.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0))).first()[0]
-    if size > broadcast_bytes:
-        return _shuffled(docs, items, window)
-    rows = items.collect()  # of checked size
-    index = WindowIndex([r.item_id for r in rows], pa.array([r.text for r in rows], pa.string()), window)
+    index = _index(docs, benchmark, window, broadcast_bytes)
+    if index is None:
+        return _shuffled(docs, _items(benchmark), window)
     if not index.windows:
         return map_arrow(docs, lambda: lambda run: _result(run.column("doc_id"), np.diff(_words(run.column("text")).first), np.zeros(run.num_rows), [[]] * run.num_rows, [[]] * run.num_rows), RESULT)
-    index.probe_by(shingle_counts(docs, index))
     shared = docs.sparkSession.sparkContext.broadcast(index)
 
     def make():
@@ -264,9 +277,25 @@ def _counted(run: pa.RecordBatch) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([run.column("row"), run.column("doc_id"), run.column("text"), pa.array(n, pa.int64())], ["row", "doc_id", "text", "n_words"])
 
 
-def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The documents no benchmark window occurs in, with all their columns. A contaminated
-    text drops every row that has it; rows with a null doc_id are judged by their text too."""
-    keyed = docs.withColumn("__key", F.xxhash64("text"))
-    flagged = find_hits(docs.select(F.xxhash64("text").alias("doc_id"), "text"), benchmark).where("n_hit > 0").select(F.col("doc_id").alias("__key")).distinct()
-    return keyed.join(flagged, "__key", "left_anti").drop("__key")
+def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """The rows of ``docs`` no benchmark window occurs in, with all their columns."""
+    index = _index(docs, benchmark, window, broadcast_bytes)
+    if index is None:
+        keyed = docs.withColumn("__key", F.xxhash64("text"))
+        flagged = find_hits(docs.select(F.xxhash64("text").alias("doc_id"), "text"), benchmark, window, broadcast_bytes).where("n_hit > 0").select(F.col("doc_id").alias("__key")).distinct()
+        return keyed.join(flagged, "__key", "left_anti").drop("__key")
+    if not index.windows:
+        return docs
+    shared = docs.sparkSession.sparkContext.broadcast(index)
+
+    def work(batches):
+        index = shared.value
+        for batch in batches:
+            for run in passes(batch):
+                words = _words(run.column("text"))
+                _, start = index.occurrences(index.numbers(words), words.first)
+                clean = np.ones(run.num_rows, bool)
+                clean[np.searchsorted(words.first, start, side="right") - 1] = False
+                yield run.filter(pa.array(clean))
+
+    return in_arrow(docs, work, docs.schema)
