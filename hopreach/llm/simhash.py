@@ -12,8 +12,8 @@ its fingerprints send themselves to all points within 2 bits. Two fingerprints w
 bits meet at such a point and any two that meet there are within 4 bits, so linking each
 point's visitors to the smallest of them loses no link; a point has at most 2,081 visitors.
 
-Copies share a fingerprint and are one vertex; classes are found by label propagation
-with pointer jumping, one shared-folder table a round.
+Copies share a fingerprint and are one vertex; classes are found by contracting links,
+with a shared-folder table for each round.
 
 Defined cases: null and wordless texts have fingerprint zero; a null doc_id never becomes
 a component id unless its class has no other (then the id is null); repeated rows give
@@ -59,13 +59,14 @@ def fingerprint(text: str | None, shingle_words: int = SHINGLE_WORDS) -> int:
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """(doc_id long, fp long), a row for each document row."""
+    """(doc_id long, text_key long, fp long), a row for each document row."""
 
     def step(run):
         fps = [fingerprint(t) for t in run.column("text").to_pylist()]
-        return pa.RecordBatch.from_arrays([run.column("doc_id"), pa.array(fps, pa.int64())], ["doc_id", "fp"])
+        return pa.RecordBatch.from_arrays([run.column("doc_id"), run.column("text_key"), pa.array(fps, pa.int64())], ["doc_id", "text_key", "fp"])
 
-    return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), lambda: step, "doc_id long, fp long")
+    text = F.col("text").cast("string").alias("text")
+    return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("text_key"), text), lambda: step, "doc_id long, text_key long, fp long")
 
 
 def triples() -> list[tuple[int, int, int]]:
@@ -122,34 +123,67 @@ def links(vertices: DataFrame, dense: int = DENSE) -> DataFrame:
     return pairs.union(stars).distinct()
 
 
+def _roots(parents: DataFrame) -> DataFrame:
+    """(v, up) with ``up`` at the top of each chain of parents, by pointer doubling."""
+    while True:
+        above = parents.select(F.col("v").alias("up"), F.col("up").alias("top"))
+        after = materialize(parents.join(above, "up", "left").select("v", F.coalesce("top", "up").alias("top"), "up"))
+        moved = after.where("top != up").limit(1).count()
+        release(parents)
+        parents = materialize(after.select("v", F.col("top").alias("up"))) if moved else after.select("v", F.col("top").alias("up"))
+        if not moved:
+            return parents
+        release(after)
+
+
 def classes(edges: DataFrame) -> DataFrame:
-    """(v, root): the smallest vertex reachable over the undirected ``edges`` (a, b)."""
-    edges = materialize(edges.union(edges.select("b", "a")).toDF("v", "u"))
-    labels = materialize(edges.groupBy("v").agg(F.min("u").alias("u")).select("v", F.least("v", "u").alias("root")))
+    """(v, root): the smallest vertex reachable over the undirected ``edges`` (a, b).
+
+    Each round every vertex points to the smallest vertex beside it, chains of pointers
+    are followed to their ends, and the edges are contracted to those ends: at least half
+    of the vertices that still have edges go, and a dense group is one vertex at once."""
+    edges, labels = materialize(edges), None
     while True:
-        # Each vertex takes the smallest label around it, then the label of its label.
-        seen = edges.join(labels.select(F.col("v").alias("u"), "root"), "u").select("v", "root")
-        low = labels.union(seen).groupBy("v").agg(F.min("root").alias("root"))
-        # The old root hears of what its members found.
-        told = labels.select("v", F.col("root").alias("old")).join(low, "v").groupBy("old").agg(F.min("root").alias("root")).select(F.col("old").alias("v"), "root")
-        met = materialize(low.union(told).groupBy("v").agg(F.min("root").alias("root")))
-        jumped = met.join(met.select(F.col("v").alias("root"), F.col("root").alias("far")), "root", "left").select("v", F.coalesce("far", "root").alias("root"))
-        after = materialize(jumped)
-        changed = after.join(labels.withColumnRenamed("root", "was"), "v").where("root != was").limit(1).count()
-        release(labels)
-        release(met)
-        labels = after
-        if not changed:
-            release(edges)
+        beside = edges.select(F.col("a").alias("v"), F.col("b").alias("u")).union(edges.select("b", "a"))
+        tops = _roots(materialize(beside.groupBy("v").agg(F.min("u").alias("u")).select("v", F.least("v", "u").alias("up"))))
+        step = tops if labels is None else labels.join(tops.withColumnRenamed("v", "root"), "root", "left").select("v", F.coalesce("up", "root").alias("up"))
+        named = materialize(step.select("v", F.col("up").alias("root")))
+        ends = [tops.select(F.col("v").alias(c), F.col("up").alias(f"{c}_top")) for c in ("a", "b")]
+        moved = edges.join(ends[0], "a").join(ends[1], "b").where("a_top != b_top")
+        left = materialize(moved.select(F.least("a_top", "b_top").alias("a"), F.greatest("a_top", "b_top").alias("b")).distinct())
+        if labels is not None:
+            release(labels)
+        release(edges)
+        edges, labels = left, named
+        if not edges.limit(1).count():
             return labels
 
 
-def near_duplicates(docs: DataFrame, dense: int = DENSE) -> DataFrame:
-    """(doc_id, fp, component_id) for each document row."""
+def _classified(docs: DataFrame, dense: int) -> DataFrame:
+    """Document rows with the root of their class and its smallest doc_id."""
     found = materialize(fingerprints(docs))
     vertices = materialize(found.groupBy("fp").agg(F.min("doc_id").alias("least")))
     roots = classes(links(vertices.select("fp"), dense))
     rooted = materialize(vertices.join(roots.withColumnRenamed("v", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")))
     ids = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = rooted.join(ids, "root").select("fp", "component_id")
-    return found.join(named, "fp").select("doc_id", "fp", "component_id")
+    named = rooted.join(ids, "root").select("fp", "root", "component_id")
+    return found.join(named, "fp")
+
+
+def near_duplicates(docs: DataFrame, dense: int = DENSE) -> DataFrame:
+    """(doc_id, fp, component_id) for each document row."""
+    return _classified(docs, dense).select("doc_id", "fp", "component_id")
+
+
+def keep_one(docs: DataFrame, dense: int = DENSE) -> DataFrame:
+    """One row of each class, with all columns: the one of smallest doc_id (null last),
+    then smallest hash of its text; of rows equal in both, any one."""
+    key = {"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(9_223_372_036_854_775_807)), "__text_key": F.xxhash64(F.col("text").cast("string"))}
+    rows = materialize(_classified(docs, dense).select("root", key["__ord"].alias("__ord"), F.col("text_key").alias("__text_key")))
+    chosen = rows.groupBy("root").agg(F.min(F.struct("__ord", "__text_key")).alias("r")).select("r.*")
+    kept = docs.withColumns(key).join(chosen, ["__ord", "__text_key"], "left_semi")
+    repeated = rows.groupBy("__ord", "__text_key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    if repeated.limit(1).count():
+        once = kept.join(repeated, ["__ord", "__text_key"], "left_semi").dropDuplicates(["__ord", "__text_key"])
+        kept = kept.join(repeated, ["__ord", "__text_key"], "left_anti").unionByName(once)
+    return kept.select(*docs.columns)
