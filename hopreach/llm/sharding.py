@@ -24,7 +24,7 @@ from hopreach.llm.common import materialize
 SHARDS = 16
 CELLS = 16_384
 #: A group above this part of a shard is split.
-GRAIN = 64
+GRAIN = 4
 #: Moves of the levelling step at most.
 MOVES = 4000
 #: Rows ranked together in one window, about.
