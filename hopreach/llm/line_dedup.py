@@ -74,12 +74,20 @@ def deduplicate(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHAR
     keyed = docs.withColumns({"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)), "__text_key": F.xxhash64(text)})
     later = repeated_runs(keyed.select(F.col("__ord").alias("ord"), F.col("__text_key").alias("text_key"), text.alias("text")), window, min_chars)
     joined = keyed.join(later.select(F.col("ord").alias("__ord"), F.col("text_key").alias("__text_key"), F.col("starts").alias("__starts")), ["__ord", "__text_key"], "left")
-    lines = _lines(text)
+    # Lines and kept places are bound as lambda variables: however often the optimizer copies
+    # the expression, a copy splits a text once and never once for each line.
     gone = F.flatten(F.transform("__starts", lambda s: F.sequence(s, s + window - 1)))
-    kept = F.array_except(F.sequence(F.lit(0), F.size("__lines") - 1), gone)
-    cut = joined.withColumn("__lines", F.when(F.col("__starts").isNotNull(), lines)).withColumn("__kept", F.when(F.col("__starts").isNotNull(), kept))
-    cleaned = F.when(F.col("__starts").isNull(), text).otherwise(F.array_join(F.transform("__kept", lambda i: F.get("__lines", i)), ""))
-    n_lines = F.when(F.col("text").isNull(), 0).when(F.col("__starts").isNull(), F.size(lines)).otherwise(F.size("__lines"))
-    removed = F.when(F.col("__starts").isNull(), 0).otherwise(F.size("__lines") - F.size("__kept"))
+
+    def cut(lines: Column) -> Column:
+        def joined_up(kept: Column) -> Column:
+            return F.struct(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "").alias("text"), F.size(lines).alias("n"), (F.size(lines) - F.size(kept)).alias("gone"))
+
+        return F.get(F.transform(F.array(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)), joined_up), F.lit(0))
+
+    changed = F.when(F.col("__starts").isNotNull(), F.get(F.transform(F.array(_lines(text)), cut), F.lit(0)))
+    done = joined.withColumn("__cut", changed)
+    cleaned = F.when(F.col("__starts").isNull(), text).otherwise(F.col("__cut.text"))
+    n_lines = F.when(F.col("text").isNull(), 0).when(F.col("__starts").isNull(), F.size(_lines(text))).otherwise(F.col("__cut.n"))
+    removed = F.when(F.col("__starts").isNull(), 0).otherwise(F.col("__cut.gone"))
     out = [cleaned.alias("text") if c == "text" else F.col(c) for c in docs.columns]
-    return cut.select(*out, n_lines.cast("long").alias("__n_lines"), removed.cast("long").alias("__n_removed"))
+    return done.select(*out, n_lines.cast("long").alias("__n_lines"), removed.cast("long").alias("__n_removed"))
