@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from hopreach.operators.components import condense, strong_components
 from hopreach.operators.graph import Graph
 from hopreach.operators.orders import two_orders
-from hopreach.operators.unfold import bfs, labelled, super_root_edges, sweep_roots, unfold
+from hopreach.operators.unfold import bfs, labelled, labelled_by_levels, super_root_edges, sweep_roots, unfold
 from hopreach.plans.rounds import settled
 
 #: Width in ``tin`` of one chunk of a vertex's occurrences: no chunk has more entries.
@@ -38,13 +38,15 @@ def occurrence_lists(tree: DataFrame, chunk: int = CHUNK) -> DataFrame:
     return parts.agg(F.min("tin").alias("tin_lo"), F.max("tin").alias("tin_hi"), F.min("lvl").alias("min_lvl"), F.sort_array(F.collect_list(F.struct("tin", "lvl"))).alias("occ"))
 
 
-def build_index(g: Graph, roots: str = "components", chunk: int = CHUNK) -> HopIndex:
-    """Components, orders, unfolding, labels and occurrence lists."""
+def build_index(g: Graph, roots: str = "components", chunk: int = CHUNK, labels: str = "paths") -> HopIndex:
+    """Components, orders, unfolding, labels and occurrence lists. ``labels``: "paths" (few
+    rounds, one path entry for each level of a node) or "levels" (for deep trees)."""
     comp = strong_components(g)
     dag = condense(g, comp)
     orders = two_orders(dag)
     start = settled(super_root_edges(g, comp, dag) if roots == "components" else sweep_roots(g))
-    tree = labelled(unfold(g, start, bfs(g, start)))
+    nodes = unfold(g, start, bfs(g, start, paths=labels == "paths"))
+    tree = labelled(nodes) if labels == "paths" else labelled_by_levels(nodes)
     names = comp.join(orders, "comp").select("vid", "comp", "ord1", "ord2")
     own = tree.where("not is_echo").select("vid", "tin", "tout", "lvl", "echo_gap")
     vertices = settled(g.vertices.join(names, "vid").join(own, "vid").select("vid", "comp", "ord1", "ord2", "tin", "tout", "lvl", "echo_gap", "out_deg", "in_deg"))

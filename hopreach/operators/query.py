@@ -108,6 +108,13 @@ def answer(queries: DataFrame, index: HopIndex, cuts: frozenset | set = CUTS, pr
     return out.select("qid", "u", "v", "k", F.col("decided_by").isNotNull().alias("reachable"), F.coalesce("decided_by", "why", F.lit("search")).alias("decided_by"), F.coalesce("round", F.lit(round_)).alias("round"))
 
 
+def answer_in_waves(queries: DataFrame, index: HopIndex, waves: int, **how) -> DataFrame:
+    """The same answers, ``waves`` parts of the queries (by qid) one after the other: each
+    part's pairs are a fraction of the whole, for batches whose frontier would spill."""
+    parts = [answer(queries.where(F.pmod(F.xxhash64("qid"), F.lit(waves)) == w), index, **how) for w in range(waves)]
+    return reduce(DataFrame.union, parts)
+
+
 def is_reachable(index: HopIndex, u: int, v: int, k: int | None) -> bool:
     spark = index.vertices.sparkSession
     one = spark.createDataFrame([(0, u, v, k)], "qid long, u long, v long, k int")

@@ -4,12 +4,15 @@ A super-root (vid -1) points to one vertex of every source component. Breadth-fi
 give each vertex its level, its tree parent (smallest in-neighbour one level up) and its
 path of child ids from the root. Every other edge is an echo: a leaf that repeats its end
 vertex. Sizes, intervals and echo gaps need no further rounds: a node counts for each
-vertex on its path, and sorting all paths puts the nodes in preorder.
+vertex on its path, and sorting all paths puts the nodes in preorder. For trees of very
+many levels, whose paths would be long, the same labels come level by level instead.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hopreach.operators.graph import Graph
@@ -41,15 +44,20 @@ def sweep_roots(g: Graph, limit: int = 1000) -> DataFrame:
     raise ValueError(f"more than {limit} extra roots")
 
 
-def bfs(g: Graph, roots: DataFrame) -> DataFrame:
-    """(vid, lvl, parent, path): levels from the super-root, settled strictly round by round."""
-    front = settled(roots.select("vid", F.lit(1).alias("lvl"), F.lit(ROOT).cast("long").alias("parent"), F.array("vid").alias("path")))
+def bfs(g: Graph, roots: DataFrame, paths: bool = True) -> DataFrame:
+    """(vid, lvl, parent, path): levels from the super-root, settled strictly round by round.
+    Without ``paths`` every path is empty."""
+    def on(path: F.Column, end: str) -> F.Column:
+        return F.concat(path, F.array(end)) if paths else path
+
+    none = F.array().cast("array<long>")
+    front = settled(roots.select("vid", F.lit(1).alias("lvl"), F.lit(ROOT).cast("long").alias("parent"), on(none, "vid").alias("path")))
     seen, level = front, 1
     while True:
         level += 1
         met = g.edges.join(front.select(F.col("vid").alias("src"), "path"), "src").join(seen.select(F.col("vid").alias("dst")), "dst", "left_anti")
         best = met.groupBy(F.col("dst").alias("vid")).agg(F.min(F.struct("src", "path")).alias("up"))
-        front = settled(best.select("vid", F.lit(level).alias("lvl"), F.col("up.src").alias("parent"), F.concat("up.path", F.array("vid")).alias("path")))
+        front = settled(best.select("vid", F.lit(level).alias("lvl"), F.col("up.src").alias("parent"), on(F.col("up.path"), "vid").alias("path")))
         if is_empty(front):
             return seen
         seen = settled(seen.union(front))
@@ -77,6 +85,40 @@ def labelled(tree: DataFrame) -> DataFrame:
     return settled(joined.select("parent", "vid", "is_echo", "lvl", "tin", F.when(real, F.col("tin") + 2 * F.col("size") - 1).alias("tout"), F.when(real, F.col("size")).alias("size"), F.when(real, F.col("echo_gap")).alias("echo_gap")))
 
 
+def labelled_by_levels(tree: DataFrame) -> DataFrame:
+    """The labels of :func:`labelled` without paths: sizes and gaps from the deepest level up,
+    intervals from the root down. Two aggregates or joins for each level."""
+    own = tree.select("parent", "vid", "is_echo", "lvl")
+    deepest = own.agg(F.coalesce(F.max("lvl"), F.lit(0))).first()[0]
+    below, sizes = None, []  # of the primaries of the level under way
+    for level in range(deepest, 0, -1):
+        here = own.where(F.col("lvl") == level)
+        if below is None:
+            counted = here.select("parent", "vid", "is_echo", F.lit(1).cast("long").alias("size"), F.lit(NO_GAP).alias("echo_gap"))
+        else:
+            counted = here.join(below, "vid", "left").select("parent", "vid", "is_echo", F.when(F.col("is_echo"), 1).otherwise(F.coalesce("size", F.lit(1))).cast("long").alias("size"), F.coalesce("echo_gap", F.lit(NO_GAP)).alias("echo_gap"))
+        counted = settled(counted)
+        sizes.append(counted)
+        gap = F.when(F.col("is_echo"), 1).when(F.col("echo_gap") < NO_GAP, F.col("echo_gap") + 1).otherwise(NO_GAP)
+        below = counted.groupBy(F.col("parent").alias("vid")).agg((F.sum("size") + 1).alias("size"), F.min(gap).cast("int").alias("echo_gap"))
+    if not sizes:
+        return labelled(tree)
+    # Earlier siblings shift a node: twice the sum of their sizes.
+    earlier = Window.partitionBy("parent").orderBy("vid").rowsBetween(Window.unboundedPreceding, -1)
+    shifted = settled(reduce(DataFrame.union, sizes).withColumn("shift", 1 + 2 * F.coalesce(F.sum("size").over(earlier), F.lit(0))).join(own.select("parent", "vid", "lvl"), ["parent", "vid"]))
+    above, out = None, []
+    for level in range(1, deepest + 1):
+        here = shifted.where(F.col("lvl") == level)
+        here = here.withColumn("tin", F.col("shift")) if above is None else here.join(above, "parent").withColumn("tin", F.col("base") + F.col("shift")).drop("base")
+        here = settled(here)
+        out.append(here)
+        above = here.where("not is_echo").select(F.col("vid").alias("parent"), F.col("tin").alias("base"))
+    real = ~F.col("is_echo")
+    columns = ["parent", "vid", "is_echo", "lvl", "tin", "size", "echo_gap"]
+    every = reduce(DataFrame.union, [x.select(*columns) for x in out])
+    return settled(every.select("parent", "vid", "is_echo", "lvl", "tin", F.when(real, F.col("tin") + 2 * F.col("size") - 1).alias("tout"), F.when(real, F.col("size")).alias("size"), F.when(real, F.col("echo_gap")).alias("echo_gap")))
+
+
 def interval_crossings(labels: DataFrame) -> DataFrame:
     """One row: primaries whose interval does not lie strictly inside their parent's."""
     up = labels.where("not is_echo").select(F.col("vid").alias("parent"), F.col("tin").alias("a"), F.col("tout").alias("b"))

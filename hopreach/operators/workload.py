@@ -35,8 +35,8 @@ def mixed_k(spark: SparkSession, n: int, histogram: DataFrame, queries: int = 10
     for hops, p in rows:
         running += p
         steps.append((running, hops))
-    at = (F.col("qid") * 65537 % 1000003) * total
+    at = (F.col("qid") * 65537 % 1000003) * F.lit(total).cast("long")
     k = F.lit(steps[-1][1])
     for running, hops in reversed(steps[:-1]):
-        k = F.when(F.lit(running) * 1000003 > at, hops).otherwise(k)
+        k = F.when(F.lit(running * 1000003).cast("long") > at, hops).otherwise(k)
     return pairs(spark, n, queries).withColumn("k", k.cast("int"))

@@ -51,8 +51,8 @@ tree AS MATERIALIZED (SELECT -1::BIGINT AS parent, vid, false AS is_echo, 1 AS l
 paths(vid, is_echo, path) AS (SELECT vid, is_echo, [vid] FROM tree WHERE parent = -1
   UNION ALL SELECT t.vid, t.is_echo, list_append(p.path, t.vid) FROM paths p JOIN tree t ON t.parent = p.vid AND NOT p.is_echo),
 nodes AS MATERIALIZED (SELECT vid, is_echo, len(path) AS lvl, path, row_number() OVER (ORDER BY path) AS nth FROM paths),
-above AS MATERIALIZED (SELECT unnest(CASE WHEN is_echo THEN path[1:len(path) - 1] ELSE path END) AS vid, unnest(range(0, CASE WHEN is_echo THEN len(path) - 1 ELSE len(path) END)) AS at, is_echo, lvl FROM nodes),
-sums AS (SELECT vid, count(*) AS size, coalesce(min(CASE WHEN is_echo THEN lvl - at - 1 END), 2147483647)::INTEGER AS echo_gap FROM above GROUP BY vid),
+above AS MATERIALIZED (SELECT unnest(CASE WHEN is_echo THEN path[1:len(path) - 1] ELSE path END) AS vid, unnest(range(0, CASE WHEN is_echo THEN len(path) - 1 ELSE len(path) END)) AS deep, is_echo, lvl FROM nodes),
+sums AS (SELECT vid, count(*) AS size, coalesce(min(CASE WHEN is_echo THEN lvl - deep - 1 END), 2147483647)::INTEGER AS echo_gap FROM above GROUP BY vid),
 labels AS MATERIALIZED (SELECT n.vid, n.is_echo, n.lvl, 2 * n.nth - n.lvl AS tin, s.size, s.echo_gap FROM nodes n LEFT JOIN sums s ON s.vid = n.vid)"""
 
 

@@ -143,6 +143,10 @@ for _name, _how in {
     "cuts_all": {}, "side_adaptive": {"side": "adaptive"}, "side_forward": {"side": "forward"}, "side_backward": {"side": "backward"}, "probe_sorted": {"probe": "sorted"}, "probe_scan": {"probe": "scan"}, "dedupe_off": {"dedupe": False},
 }.items():
     _add(_name, partial(_fixed, g="g1", k=4, **_how), o.answers("g1", 4))
+for _g in ("g2", "g4"):
+    for _name, _cuts in {"none": set(), "all": query.CUTS, "order": {"order"}, "level_gap": {"level", "gap"}}.items():
+        _add(f"ablate_{_name}_{_g}", partial(_fixed, g=_g, k=4, cuts=_cuts), o.answers(_g, 4))
+_add("answers_in_waves", lambda s, d: _plain(query.answer_in_waves(workload.fixed_k(s, _n(s, d, "g1"), 4), index_of(s, d, "g1"), 2)), o.answers("g1", 4))
 _add("roots_sweep", lambda s, d: _plain(query.answer(workload.fixed_k(s, _n(s, d, "g7"), 4), index_of(s, d, "g7", "sweep"))), o.answers("g7", 4))
 
 
@@ -167,7 +171,7 @@ def _mixed(s: SparkSession, d: str, g: str) -> DataFrame:
     return _plain(query.answer(rows, index_of(s, d, g)))
 
 
-for _g in ("g7", "g10e", "g11"):
+for _g in ("g5", "g6", "g7", "g9", "g10e", "g11"):
     _mixed_k = "(SELECT min(hops) FROM (SELECT hops, sum(sum(1)) OVER (ORDER BY hops) AS running, (SELECT count(*) FROM dist) AS total FROM dist GROUP BY hops) WHERE running * 1000003 > (g * 65537 % 1000003) * total)"
     _add(f"mixed_k_{_g}", partial(_mixed, g=_g), o.sql(_g, o.DISTANCES, o.uniform(_mixed_k), o.SEARCH, select=o.ANSWER))
 
@@ -193,7 +197,11 @@ def boundary(s: SparkSession, d: str, g: str, planted: int = 100) -> DataFrame:
     reach = query.within_hops(graph.edges, picks.select(F.col("u").alias("vid")).distinct(), 8).where("src != dst")
     best = Window.partitionBy("g").orderBy((F.col("hops") * 7 + F.col("g")) % 5, (F.col("v") * 31 + F.col("g")) % 1009, "v")
     chosen = picks.join(reach.toDF("u", "v", "hops"), "u").withColumn("nth", F.row_number().over(best)).where("nth = 1")
-    asked = chosen.select("g", F.explode(F.array(F.struct(F.lit(0).alias("c"), F.col("u").alias("u"), F.col("v").alias("v"), (F.col("hops") - 1).alias("k")), F.struct(F.lit(1), F.col("u"), F.col("v"), F.col("hops")), F.struct(F.lit(2), F.col("u"), F.col("v"), F.col("hops") + 2), F.struct(F.lit(3), F.col("v"), F.col("u"), F.col("hops")))).alias("x"))
+    def ask(case: int, u: str, v: str, k: F.Column) -> F.Column:
+        return F.struct(F.lit(case).alias("c"), F.col(u).alias("u"), F.col(v).alias("v"), k.alias("k"))
+
+    hops = F.col("hops")
+    asked = chosen.select("g", F.explode(F.array(ask(0, "u", "v", hops - 1), ask(1, "u", "v", hops), ask(2, "u", "v", hops + 2), ask(3, "v", "u", hops))).alias("x"))
     return settled(asked.select((F.col("g") * 4 + F.col("x.c")).cast("long").alias("qid"), "x.u", "x.v", F.col("x.k").cast("int").alias("k")))
 
 
@@ -204,7 +212,7 @@ away(u, t, hops) AS (SELECT DISTINCT u, u, 0 FROM pick UNION SELECT away.u, e.ds
 first AS (SELECT u, t, min(hops) AS hops FROM away GROUP BY u, t),
 chosen AS MATERIALIZED (SELECT * FROM (SELECT g, pick.u, t AS v, hops, row_number() OVER (PARTITION BY g ORDER BY (hops * 7 + g) % 5, (t * 31 + g) % 1009, t) AS nth FROM pick JOIN first ON first.u = pick.u WHERE t <> pick.u) WHERE nth = 1),
 q AS MATERIALIZED (SELECT g * 4 AS qid, u, v, hops - 1 AS k FROM chosen UNION ALL SELECT g * 4 + 1, u, v, hops FROM chosen UNION ALL SELECT g * 4 + 2, u, v, hops + 2 FROM chosen UNION ALL SELECT g * 4 + 3, v, u, hops FROM chosen)"""
-for _g in ("g1", "g5", "g6", "g8", "g9", "g11"):
+for _g in ("g1", "g2", "g4", "g5", "g6", "g7", "g8", "g9", "g10e", "g11"):
     _add(f"boundary_{_g}", lambda s, d, g=_g: _plain(query.answer(boundary(s, d, g), index_of(s, d, g))), o.sql(_g, _BOUNDARY, o.SEARCH, select=o.ANSWER))
 
 _add("within_hops_k3", lambda s, d: query.within_hops(build(s, d, "g1").edges, build(s, d, "g1").vertices.where("vid % 97 = 0").select("vid"), 3).where("src != dst or hops > 0"), o.within("g1", 3))

@@ -157,6 +157,37 @@ def test_edge_cases(spark, tmp_path):
     assert occurrence_lists(again.tree, 64).count() == ix.occurrences.count()
 
 
+def test_labels_by_levels_equal_labels_by_paths(spark):
+    rng = random.Random(13)
+    edges = {(a, b) for a, b in ((rng.randrange(50), rng.randrange(50)) for _ in range(110)) if a != b}
+    g = graph(spark, edges)
+    paths, levels = build_index(g), build_index(g, labels="levels")
+    columns = ["parent", "vid", "is_echo", "lvl", "tin", "tout", "size", "echo_gap"]
+    assert sorted(map(str, paths.tree.select(columns).collect())) == sorted(map(str, levels.tree.select(columns).collect()))
+
+
+def test_waves_and_edge_lists(spark, example, tmp_path):
+    from hopreach.operators.graph import encode_vertices
+    from hopreach.sources import edge_lists
+
+    asked = queries(spark, [(a, b, k) for a in range(8) for b in range(8) for k in (1, 3)])
+    assert answered(query.answer_in_waves(asked, example, 3)) == answered(query.answer(asked, example))
+    (tmp_path / "e.txt").write_text("# made up\n\n" + "".join(f"{a[0]}\t{a[1]}\n" for a in EXAMPLE) + "lonely\n")
+    raw = edge_lists.read_text(spark, str(tmp_path / "e.txt"))
+    edges, names = encode_vertices(raw)
+    key = {r.vid: r.vkey for r in names.collect()}
+    assert sorted(key[r.src] + key[r.dst] for r in edges.collect()) == sorted(EXAMPLE)
+    (tmp_path / "e.csv").write_text("a,b\n#x,y\nb,c\n")
+    (tmp_path / "e.json").write_text('{"from": "a", "to": "b"}\n')
+    assert edge_lists.read_csv(spark, str(tmp_path / "e.csv")).count() == 2
+    assert tuple(edge_lists.read_json(spark, str(tmp_path / "e.json"), "from", "to").first()) == ("a", "b")
+    raw.write.orc(str(tmp_path / "orc"))
+    assert edge_lists.read_orc(spark, str(tmp_path / "orc")).count() == len(EXAMPLE) + 1
+    for kind in ("parquet", "csv", "json"):
+        edge_lists.write_answers(query.answer(asked, example), str(tmp_path / kind), kind)
+    assert spark.read.parquet(str(tmp_path / "parquet")).count() == 128
+
+
 def test_sweep_roots_give_the_same_answers(spark):
     edges = [(0, 1), (1, 0), (1, 2), (3, 4), (4, 5), (5, 3), (2, 5)]
     g = graph(spark, edges)
