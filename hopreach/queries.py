@@ -205,12 +205,12 @@ def boundary(s: SparkSession, d: str, g: str, planted: int = 100) -> DataFrame:
     return settled(asked.select((F.col("g") * 4 + F.col("x.c")).cast("long").alias("qid"), "x.u", "x.v", F.col("x.k").cast("int").alias("k")))
 
 
-_BOUNDARY = f"""some AS (SELECT DISTINCT src AS vid FROM e), deep0 AS (SELECT DISTINCT src AS vid FROM e WHERE dst IN (SELECT vid FROM some)),
-deep AS (SELECT vid FROM deep0 UNION ALL SELECT vid FROM some WHERE NOT EXISTS (SELECT 1 FROM deep0)),
-pick AS MATERIALIZED (SELECT g, p.vid AS u FROM (SELECT range AS g FROM range(100)) JOIN (SELECT 0 AS odd, vid, row_number() OVER (ORDER BY vid) - 1 AS at, (SELECT count(*) FROM some) AS n FROM some UNION ALL SELECT 1, vid, row_number() OVER (ORDER BY vid) - 1, (SELECT count(*) FROM deep) FROM deep) p ON p.odd = g % 2 AND p.at = (g * {workload.U_STEP} + {workload.U_SHIFT}) % p.n),
+_BOUNDARY = f"""starts AS (SELECT DISTINCT src AS vid FROM e), deep0 AS (SELECT DISTINCT src AS vid FROM e WHERE dst IN (SELECT vid FROM starts)),
+deep AS (SELECT vid FROM deep0 UNION ALL SELECT vid FROM starts WHERE NOT EXISTS (SELECT 1 FROM deep0)),
+pick AS MATERIALIZED (SELECT g, p.vid AS u FROM (SELECT range AS g FROM range(100)) JOIN (SELECT 0 AS odd, vid, row_number() OVER (ORDER BY vid) - 1 AS at, (SELECT count(*) FROM starts) AS n FROM starts UNION ALL SELECT 1, vid, row_number() OVER (ORDER BY vid) - 1, (SELECT count(*) FROM deep) FROM deep) p ON p.odd = g % 2 AND p.at = (g * {workload.U_STEP} + {workload.U_SHIFT}) % p.n),
 away(u, t, hops) AS (SELECT DISTINCT u, u, 0 FROM pick UNION SELECT away.u, e.dst, away.hops + 1 FROM away JOIN e ON e.src = away.t WHERE away.hops < 8),
-first AS (SELECT u, t, min(hops) AS hops FROM away GROUP BY u, t),
-chosen AS MATERIALIZED (SELECT * FROM (SELECT g, pick.u, t AS v, hops, row_number() OVER (PARTITION BY g ORDER BY (hops * 7 + g) % 5, (t * 31 + g) % 1009, t) AS nth FROM pick JOIN first ON first.u = pick.u WHERE t <> pick.u) WHERE nth = 1),
+nearest AS (SELECT u, t, min(hops) AS hops FROM away GROUP BY u, t),
+chosen AS MATERIALIZED (SELECT * FROM (SELECT g, pick.u, t AS v, hops, row_number() OVER (PARTITION BY g ORDER BY (hops * 7 + g) % 5, (t * 31 + g) % 1009, t) AS nth FROM pick JOIN nearest ON nearest.u = pick.u WHERE t <> pick.u) WHERE nth = 1),
 q AS MATERIALIZED (SELECT g * 4 AS qid, u, v, hops - 1 AS k FROM chosen UNION ALL SELECT g * 4 + 1, u, v, hops FROM chosen UNION ALL SELECT g * 4 + 2, u, v, hops + 2 FROM chosen UNION ALL SELECT g * 4 + 3, v, u, hops FROM chosen)"""
 for _g in ("g1", "g2", "g4", "g5", "g6", "g7", "g8", "g9", "g10e", "g11"):
     _add(f"boundary_{_g}", lambda s, d, g=_g: _plain(query.answer(boundary(s, d, g), index_of(s, d, g))), o.sql(_g, _BOUNDARY, o.SEARCH, select=o.ANSWER))
