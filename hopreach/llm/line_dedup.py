@@ -61,9 +61,11 @@ def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CH
     """(ord, text_key, starts): for each text the first lines of its later repeated runs."""
     runs = materialize(_runs(docs, window, min_chars))
     place = F.struct("ord", "text_key", "p")
-    shared = runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp")
+    # Tables of their own, so that both sides of the joins are plain exchanges whose large
+    # partitions Spark can split: a hot line or passage is then no single task.
+    shared = materialize(runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
     near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2"))
-    firsts = near.groupBy("k1", "k2").agg(F.min(F.struct("ord", "text_key", "s")).alias("first"), F.max(F.struct("ord", "text_key", "s")).alias("last")).where("first != last").drop("last")
+    firsts = materialize(near.groupBy("k1", "k2").agg(F.min(F.struct("ord", "text_key", "s")).alias("first"), F.max(F.struct("ord", "text_key", "s")).alias("last")).where("first != last").drop("last"))
     later = near.join(firsts, ["k1", "k2"]).where(F.struct("ord", "text_key", "s") != F.col("first"))
     return later.groupBy("ord", "text_key").agg(F.collect_set("s").alias("starts"))
 
