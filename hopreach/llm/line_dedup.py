@@ -13,6 +13,14 @@ runs. Runs under ``MIN_CHARS`` characters are left alone.
 Every comparison is an aggregate or an equi-join: no pairs of places are listed, so a
 line or passage that a third of all documents share costs one row for each place.
 
+:func:`deduplicate` is this rule alone, as the SQL of op6_winnowed_line_dedup has it. It
+leaves repeats that hold fewer than ``WINDOW`` whole equal lines, so
+:func:`deduplicate_passages` also deletes words: every window of ``PASSAGE_WORDS`` words
+that stands earlier is deleted, wherever lines end, hence every later repeat of that many
+words or more. Windows are winnowed as runs are: each selects the smallest hash of its
+``GRAM`` word grams, and only windows around grams that two positions selected are
+compared, whole, by two hashes. There lines are equal whatever white space ends them.
+
 Defined cases: null text stays null with no lines; a text of fewer lines than a run is
 unchanged; rows equal in doc_id and text get equal results; a text may become empty;
 extra columns are kept by :func:`deduplicate` and named as they were.
@@ -25,10 +33,16 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hopreach.llm.common import materialize
+from hopreach.llm.common import materialize, release
 
 WINDOW = 3
 MIN_CHARS = 80
+PASSAGE_WORDS = 51
+GRAM = 24
+#: What stands between words, as the expression \\s has it.
+BLANKS = " \t\n\x0b\f\r"
+#: Bits of a fingerprint that tell its position.
+_POSITION = 24
 
 #: Where a line ends: after a line break, or after a sentence end before a space.
 _ENDS = r"(?<=\n)|(?<=[.!?])(?= )"
@@ -39,11 +53,16 @@ def _lines(text: Column) -> Column:
     return F.split(text, _ENDS, -1)
 
 
-def _runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
+def _words(text: Column) -> Column:
+    """The words; of a text without any, one empty word."""
+    return F.split(F.btrim(text, F.lit(BLANKS)), r"\s+", -1)
+
+
+def _runs(docs: DataFrame, window: int, min_chars: int, blanks: str = " ") -> DataFrame:
     """A row for each run: where it is (ord, text_key, s), its fingerprint's place (p) and
     hash (fp), and two hashes of its lines (k1, k2)."""
     lined = docs.where("text is not null").select("ord", "text_key", F.transform(_lines(F.col("text")), lambda x: F.trim(x)).alias("lines"))
-    lined = lined.where(F.size("lines") >= window).select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(x)).alias("h"), F.transform("lines", lambda x: F.length(x)).alias("n"))
+    lined = lined.where(F.size("lines") >= window).select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(x if blanks == " " else F.btrim(x, F.lit(blanks)))).alias("h"), F.transform("lines", lambda x: F.length(x)).alias("n"))
 
     def run(s: Column) -> Column:
         own = [F.get("h", s + k) for k in range(window)]
@@ -57,19 +76,53 @@ def _runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
     return rows.where(F.col("chars") >= min_chars).drop("chars")
 
 
-def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(ord, text_key, starts): for each text the first lines of its later repeated runs."""
-    runs = materialize(_runs(docs, window, min_chars))
-    place = F.struct("ord", "text_key", "p")
+def _later(near: DataFrame) -> DataFrame:
+    """(ord, text_key, starts): places of ``near`` whose (k1, k2) stands at an earlier place."""
     # Tables of their own, so that both sides of the joins are plain exchanges whose large
     # partitions Spark can split: a hot line or passage is then no single task.
-    shared = materialize(runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
-    near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2"))
     firsts = materialize(near.groupBy("k1", "k2").agg(F.min(F.struct("ord", "text_key", "s")).alias("first"), F.max(F.struct("ord", "text_key", "s")).alias("last")).where("first != last").drop("last"))
     later = near.join(firsts, ["k1", "k2"]).where(F.struct("ord", "text_key", "s") != F.col("first"))
     return later.groupBy("ord", "text_key").agg(F.collect_set("s").alias("starts"))
 
 
+def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, blanks: str = " ") -> DataFrame:
+    """(ord, text_key, starts): for each text the first lines of its later repeated runs."""
+    runs = materialize(_runs(docs, window, min_chars, blanks))
+    place = F.struct("ord", "text_key", "p")
+    shared = materialize(runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
+    near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2"))
+    release(runs)
+    return _later(near)
+
+
+def repeated_windows(docs: DataFrame, words: int = PASSAGE_WORDS, gram: int = GRAM) -> DataFrame:
+    """(ord, text_key, starts): for each text the first words of its later repeated windows."""
+    span = words - gram + 1
+    hashed = F.transform(_words(F.col("text")), lambda x: F.xxhash64(x)).alias("h")
+
+    def marked(at: Column) -> Column:
+        """A gram's hash with its position in the low bits: the smallest is the first of equals."""
+        return F.shiftleft(F.xxhash64(F.slice("h", at + 1, gram)), _POSITION).bitwiseOR(at.cast("long"))
+
+    long = docs.where("text is not null").select("ord", "text_key", hashed).where(F.size("h") >= words)
+    grams = long.select("ord", "text_key", F.transform(F.sequence(F.lit(0), F.size("h") - gram), marked).alias("g"))
+    smallest = F.transform(F.sequence(F.lit(1), F.size("g") - span + 1), lambda i: F.array_min(F.slice("g", i, span)))
+    spots = grams.select("ord", "text_key", F.explode(F.array_distinct(smallest)).alias("x"))
+    spots = materialize(spots.select("ord", "text_key", F.shiftright("x", _POSITION).alias("fp"), F.col("x").bitwiseAND(F.lit((1 << _POSITION) - 1)).cast("int").alias("p")))
+    place = F.struct("ord", "text_key", "p")
+    shared = materialize(spots.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
+    around = materialize(spots.join(shared, "fp", "left_semi").groupBy("ord", "text_key").agg(F.collect_set("p").alias("ps")))
+    release(spots)
+    near = docs.where("text is not null").dropDuplicates(["ord", "text_key"]).join(around, ["ord", "text_key"]).select("ord", "text_key", "ps", hashed)
+    starts = F.array_distinct(F.flatten(F.transform("ps", lambda p: F.sequence(F.greatest(p - span + 1, F.lit(0)), F.least(p, F.size("h") - words)))))
+
+    def window(s: Column) -> Column:
+        own = F.slice("h", s + 1, words)
+        return F.struct(s.alias("s"), F.xxhash64(own).alias("k1"), F.hash(own).alias("k2"))
+
+    return _later(materialize(near.select("ord", "text_key", F.explode(F.transform(starts, window)).alias("r")).select("ord", "text_key", "r.*")))
+
+
 def deduplicate(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS) -> DataFrame:
     """``docs`` with ``text`` cleaned, and the columns __n_lines and __n_removed beside it."""
     text = F.col("text").cast("string")
@@ -93,3 +146,40 @@ def deduplicate(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHAR
     removed = F.when(F.col("__starts").isNull(), 0).otherwise(F.col("__cut.gone"))
     out = [cleaned.alias("text") if c == "text" else F.col(c) for c in docs.columns]
     return done.select(*out, n_lines.cast("long").alias("__n_lines"), removed.cast("long").alias("__n_removed"))
+
+
+def deduplicate_passages(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, words: int = PASSAGE_WORDS) -> DataFrame:
+    """``docs`` with ``text`` cleaned of later repeated runs of lines and windows of words,
+    and the columns __n_words and __n_removed (words) beside it. A word goes with the white
+    space before it; texts with nothing to delete stay as they are."""
+    text = F.col("text").cast("string")
+    keyed = docs.withColumns({"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)), "__text_key": F.xxhash64(text)})
+    own = keyed.select(F.col("__ord").alias("ord"), F.col("__text_key").alias("text_key"), text.alias("text"))
+    by_line = repeated_runs(own, window, min_chars, BLANKS).withColumnRenamed("starts", "__runs")
+    by_word = repeated_windows(own, words).withColumnRenamed("starts", "__windows")
+    marks = by_line.join(by_word, ["ord", "text_key"], "full").withColumnsRenamed({"ord": "__ord", "text_key": "__text_key"})
+    joined = keyed.join(marks, ["__ord", "__text_key"], "left")
+
+    def bound(value: Column, f) -> Column:
+        return F.get(F.transform(F.array(value), f), F.lit(0))
+
+    def count(line: Column) -> Column:
+        return bound(F.btrim(line, F.lit(BLANKS)), lambda x: F.when(x == "", 0).otherwise(F.size(F.split(x, r"\s+", -1))))
+
+    none = F.array().cast("array<int>")
+    lines_gone = F.array_distinct(F.flatten(F.transform("__runs", lambda s: F.sequence(s, s + window - 1))))
+    # Every end of a line is an end of a word: the words of the lines are those of the text.
+    in_lines = bound(lines_gone, lambda gone: F.flatten(F.transform(_lines(text), lambda x, i: F.array_repeat(F.array_contains(gone, i), count(x)))))
+    by_lines = F.filter(F.transform(in_lines, lambda hit, i: F.when(hit, i)), lambda i: i.isNotNull())
+    # Up to the next start only, so that overlapping windows list a word once.
+    by_windows = bound(F.array_sort("__windows"), lambda at: F.flatten(F.transform(at, lambda s, i: F.sequence(s, F.least(s + words, F.coalesce(F.get(at, i + 1), s + words)) - 1))))
+    gone = F.concat(F.coalesce(by_lines, none), F.coalesce(by_windows, none))
+
+    def cut(pieces: Column) -> Column:
+        kept = F.array_except(F.sequence(F.lit(0), F.size(pieces) - 1), gone)
+        return bound(kept, lambda k: F.struct(F.array_join(F.transform(k, lambda i: F.get(pieces, i)), "").alias("text"), (F.size(pieces) - F.size(k)).alias("gone")))
+
+    marked = F.col("__runs").isNotNull() | F.col("__windows").isNotNull()
+    done = joined.withColumn("__cut", F.when(marked, bound(F.split(text, r"(?<=\S)(?=\s)", -1), cut)))
+    out = [F.when(marked, F.col("__cut.text")).otherwise(text).alias("text") if c == "text" else F.col(c) for c in docs.columns]
+    return done.select(*out, F.coalesce(count(text), F.lit(0)).cast("long").alias("__n_words"), F.coalesce(F.col("__cut.gone"), F.lit(0)).cast("long").alias("__n_removed"))

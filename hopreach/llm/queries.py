@@ -71,6 +71,11 @@ def op6_winnowed_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "text", F.col("__n_lines").alias("n_lines"), F.col("__n_removed").alias("n_removed"))
 
 
+def op6_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = line_dedup.deduplicate_passages(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return out.select("doc_id", "text", F.col("__n_words").alias("n_words"), F.col("__n_removed").alias("n_removed"))
+
+
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     model = line_quality.train(docs, _table(spark, sf_dir, "labels"), teach=_part_of("doc_id", 5) != 0)
@@ -147,7 +152,7 @@ FROM dw LEFT JOIN marked USING (doc_id) LEFT JOIN listed USING (doc_id)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_chat_formatting, op2_bin_slack_packing, op3_quality_rules, op4_simhash_near_dedup, op5_language_id, op6_winnowed_line_dedup, op7_quality_classifier, op8_secret_scan, op9_vector_bin_sharding, op10_benchmark_decontamination)}
+    return {f.__name__: f for f in (op1_chat_formatting, op2_bin_slack_packing, op3_quality_rules, op4_simhash_near_dedup, op5_language_id, op6_winnowed_line_dedup, op6_passage_dedup, op7_quality_classifier, op8_secret_scan, op9_vector_bin_sharding, op10_benchmark_decontamination)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -300,6 +300,53 @@ def test_line_dedup_equals_brute_force(make_docs):
     assert any(out[d].text != t for d, t in rows)
 
 
+def brute_passages(rows, n=line_dedup.PASSAGE_WORDS):
+    """doc -> word numbers in windows of ``n`` words that stand earlier."""
+    seen, gone = set(), {}
+    for d, t in rows:
+        words = t.split()
+        gone[d] = set()
+        for i in range(len(words) - n + 1):
+            key = tuple(words[i : i + n])
+            if key in seen:
+                gone[d] |= set(range(i, i + n))
+            seen.add(key)
+    return gone
+
+
+def own_words(tag, n):
+    return [f"{tag}w{i}" for i in range(n)]
+
+
+def test_passages_inside_lines_are_deleted(make_docs):
+    one_line = own_words("p", 60)
+    two_lines = [*own_words("q", 29), "end.", *own_words("r", 29), "stop."]
+    short = own_words("s", 50)
+    periodic = ["ha", "ho"] * 40
+    texts = [" ".join([*own_words(f"a{j}", 20), *p, *own_words(f"b{j}", 20)]) for j, p in enumerate((one_line, one_line, two_lines, two_lines, short, short))]
+    texts += [" ".join(periodic), "\n".join(one_line) + "\n", " ".join(one_line[5:58]), " ".join(one_line[:40] + one_line[41:])]
+    rows = list(enumerate(texts))
+    out = {r.doc_id: r for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
+    for d, gone in brute_passages(rows).items():
+        assert out[d].text.split() == [w for i, w in enumerate(texts[d].split()) if i not in gone]
+        assert (out[d]["__n_words"], out[d]["__n_removed"]) == (len(texts[d].split()), len(gone))
+    assert out[1].text == " ".join(own_words("a1", 20) + own_words("b1", 20))
+    assert out[3].text == " ".join(own_words("a3", 20) + own_words("b3", 20))
+    assert out[0].text == texts[0] and out[5].text == texts[5] and not out[7].text.strip()
+
+
+def test_lines_are_equal_with_and_without_their_newline(make_docs):
+    said = ["The first of three lines says a little.", "The second of three lines says as much.", "The third ends them."]
+    texts = ["Some start\n" + " ".join(said), "Other start\n" + "\n".join(said) + "\nand a rest"]
+    out = {r.doc_id: r.text for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
+    assert out[0] == texts[0] and out[1].split() == ["Other", "start", "and", "a", "rest"]
+
+
+def test_odd_texts_pass_the_passages(make_docs):
+    out = {r.doc_id: r for r in line_dedup.deduplicate_passages(make_docs(ODD)).collect()}
+    assert len(out) == len(ODD) and all((out[i].text is None) == (t is None) for i, t in enumerate(ODD))
+
+
 def test_line_dedup_runs_no_python(make_docs):
     plan = line_dedup.deduplicate(make_docs(["a. b. c."]))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
