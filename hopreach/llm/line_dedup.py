@@ -19,7 +19,9 @@ leaves repeats that hold fewer than ``WINDOW`` whole equal lines, so
 that stands earlier is deleted, wherever lines end, hence every later repeat of that many
 words or more. Windows are winnowed as runs are: each selects the smallest hash of its
 ``GRAM`` word grams, and only windows around grams that two positions selected are
-compared, whole, by two hashes. There lines are equal whatever white space ends them.
+compared, whole, by two hashes. There lines are equal whatever white space ends them, and
+a run has ``WINDOW`` lines or more: the fewest from a line on, or up to a line, that reach
+``MIN_CHARS`` together (a blank line counts one), so that short lines repeat as well.
 
 Defined cases: null text stays null with no lines; a text of fewer lines than a run is
 unchanged; rows equal in doc_id and text get equal results; a text may become empty;
@@ -53,16 +55,21 @@ def _lines(text: Column) -> Column:
     return F.split(text, _ENDS, -1)
 
 
+def _bound(value: Column, f) -> Column:
+    """``f`` of ``value`` as a lambda variable: computed once."""
+    return F.get(F.transform(F.array(value), f), F.lit(0))
+
+
 def _words(text: Column) -> Column:
     """The words; of a text without any, one empty word."""
     return F.split(F.btrim(text, F.lit(BLANKS)), r"\s+", -1)
 
 
-def _runs(docs: DataFrame, window: int, min_chars: int, blanks: str = " ") -> DataFrame:
+def _runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
     """A row for each run: where it is (ord, text_key, s), its fingerprint's place (p) and
     hash (fp), and two hashes of its lines (k1, k2)."""
     lined = docs.where("text is not null").select("ord", "text_key", F.transform(_lines(F.col("text")), lambda x: F.trim(x)).alias("lines"))
-    lined = lined.where(F.size("lines") >= window).select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(x if blanks == " " else F.btrim(x, F.lit(blanks)))).alias("h"), F.transform("lines", lambda x: F.length(x)).alias("n"))
+    lined = lined.where(F.size("lines") >= window).select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(x)).alias("h"), F.transform("lines", lambda x: F.length(x)).alias("n"))
 
     def run(s: Column) -> Column:
         own = [F.get("h", s + k) for k in range(window)]
@@ -76,23 +83,59 @@ def _runs(docs: DataFrame, window: int, min_chars: int, blanks: str = " ") -> Da
     return rows.where(F.col("chars") >= min_chars).drop("chars")
 
 
-def _later(near: DataFrame) -> DataFrame:
+def _grown_runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
+    """As :func:`_runs`, of runs that grow to ``min_chars``, with their number of lines (m).
+
+    A repeated passage of that many lines and characters is covered by those of its runs that
+    start at a line and those that end at one; where ``window`` lines are enough both are one.
+    """
+    lined = docs.where("text is not null").select("ord", "text_key", _lines(F.col("text")).alias("lines")).where(F.size("lines") >= window)
+    lined = lined.select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(F.btrim(x, F.lit(BLANKS)))).alias("h"), F.transform("lines", lambda x: F.greatest(F.length(F.trim(x)), F.lit(1))).alias("n"))
+
+    def three(s: Column) -> Column:
+        return reduce(lambda a, b: a + b, (F.get("n", s + k) for k in range(window)))
+
+    def grown(s: Column, more: Column) -> Column:
+        """Characters and lines after taking as many of ``more`` as are needed."""
+        return F.aggregate(more, F.struct(three(s).alias("chars"), F.lit(window).alias("m")), lambda a, x: F.when(a["chars"] >= min_chars, a).otherwise(F.struct((a["chars"] + x).alias("chars"), (a["m"] + 1).alias("m"))))
+
+    def run(s: Column, chars: Column, m: Column) -> Column:
+        own = F.slice("h", s + 1, m)
+        return F.struct(s.alias("s"), (s + F.array_position(own, F.array_min(own)).cast("int") - 1).alias("p"), F.array_min(own).alias("fp"), F.xxhash64(own).alias("k1"), F.hash(own).alias("k2"), chars.alias("chars"), m.alias("m"))
+
+    def onward(s: Column) -> Column:
+        return F.when(three(s) >= min_chars, run(s, three(s), F.lit(window))).otherwise(_bound(grown(s, F.slice("n", s + window + 1, min_chars)), lambda g: run(s, g["chars"], g["m"])))
+
+    def backward(s: Column) -> Column:
+        """The run up to line s + window - 1, where it has more lines than ``window``."""
+        low = F.greatest(s - min_chars, F.lit(0))
+        longer = _bound(grown(s, F.reverse(F.slice("n", low + 1, s - low))), lambda g: run(s + window - g["m"], g["chars"], g["m"]))
+        return F.when(three(s) < min_chars, longer)
+
+    starts = F.sequence(F.lit(0), F.size("h") - window)
+    rows = lined.select("ord", "text_key", F.explode(F.transform(starts, onward)).alias("r"))
+    rows = rows.union(lined.select("ord", "text_key", F.explode(F.filter(F.transform(starts, backward), lambda r: r.isNotNull())).alias("r")))
+    return rows.select("ord", "text_key", "r.*").where(F.col("chars") >= min_chars).drop("chars")
+
+
+def _later(near: DataFrame, what: Column | str = "s") -> DataFrame:
     """(ord, text_key, starts): places of ``near`` whose (k1, k2) stands at an earlier place."""
     # Tables of their own, so that both sides of the joins are plain exchanges whose large
     # partitions Spark can split: a hot line or passage is then no single task.
     firsts = materialize(near.groupBy("k1", "k2").agg(F.min(F.struct("ord", "text_key", "s")).alias("first"), F.max(F.struct("ord", "text_key", "s")).alias("last")).where("first != last").drop("last"))
     later = near.join(firsts, ["k1", "k2"]).where(F.struct("ord", "text_key", "s") != F.col("first"))
-    return later.groupBy("ord", "text_key").agg(F.collect_set("s").alias("starts"))
+    return later.groupBy("ord", "text_key").agg(F.collect_set(what).alias("starts"))
 
 
-def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, blanks: str = " ") -> DataFrame:
-    """(ord, text_key, starts): for each text the first lines of its later repeated runs."""
-    runs = materialize(_runs(docs, window, min_chars, blanks))
+def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, grow: bool = False) -> DataFrame:
+    """(ord, text_key, starts): for each text the first lines of its later repeated runs;
+    of runs that grow, their first lines and numbers of lines (s, m)."""
+    runs = materialize((_grown_runs if grow else _runs)(docs, window, min_chars))
     place = F.struct("ord", "text_key", "p")
     shared = materialize(runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
-    near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2"))
+    near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2", *(["m"] if grow else [])))
     release(runs)
-    return _later(near)
+    return _later(near, F.struct("s", "m") if grow else "s")
 
 
 def repeated_windows(docs: DataFrame, words: int = PASSAGE_WORDS, gram: int = GRAM) -> DataFrame:
@@ -120,7 +163,10 @@ def repeated_windows(docs: DataFrame, words: int = PASSAGE_WORDS, gram: int = GR
         own = F.slice("h", s + 1, words)
         return F.struct(s.alias("s"), F.xxhash64(own).alias("k1"), F.hash(own).alias("k2"))
 
-    return _later(materialize(near.select("ord", "text_key", F.explode(F.transform(starts, window)).alias("r")).select("ord", "text_key", "r.*")))
+    windows = materialize(near.select("ord", "text_key", F.explode(F.transform(starts, window)).alias("r")).select("ord", "text_key", "r.*"))
+    later = materialize(_later(windows))
+    release(windows)
+    return later
 
 
 def deduplicate(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -155,31 +201,28 @@ def deduplicate_passages(docs: DataFrame, window: int = WINDOW, min_chars: int =
     text = F.col("text").cast("string")
     keyed = docs.withColumns({"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)), "__text_key": F.xxhash64(text)})
     own = keyed.select(F.col("__ord").alias("ord"), F.col("__text_key").alias("text_key"), text.alias("text"))
-    by_line = repeated_runs(own, window, min_chars, BLANKS).withColumnRenamed("starts", "__runs")
+    by_line = repeated_runs(own, window, min_chars, grow=True).withColumnRenamed("starts", "__runs")
     by_word = repeated_windows(own, words).withColumnRenamed("starts", "__windows")
     marks = by_line.join(by_word, ["ord", "text_key"], "full").withColumnsRenamed({"ord": "__ord", "text_key": "__text_key"})
     joined = keyed.join(marks, ["__ord", "__text_key"], "left")
 
-    def bound(value: Column, f) -> Column:
-        return F.get(F.transform(F.array(value), f), F.lit(0))
-
     def count(line: Column) -> Column:
-        return bound(F.btrim(line, F.lit(BLANKS)), lambda x: F.when(x == "", 0).otherwise(F.size(F.split(x, r"\s+", -1))))
+        return _bound(F.btrim(line, F.lit(BLANKS)), lambda x: F.when(x == "", 0).otherwise(F.size(F.split(x, r"\s+", -1))))
 
     none = F.array().cast("array<int>")
-    lines_gone = F.array_distinct(F.flatten(F.transform("__runs", lambda s: F.sequence(s, s + window - 1))))
+    lines_gone = F.array_distinct(F.flatten(F.transform("__runs", lambda r: F.sequence(r["s"], r["s"] + r["m"] - 1))))
     # Every end of a line is an end of a word: the words of the lines are those of the text.
-    in_lines = bound(lines_gone, lambda gone: F.flatten(F.transform(_lines(text), lambda x, i: F.array_repeat(F.array_contains(gone, i), count(x)))))
+    in_lines = _bound(lines_gone, lambda gone: F.flatten(F.transform(_lines(text), lambda x, i: F.array_repeat(F.array_contains(gone, i), count(x)))))
     by_lines = F.filter(F.transform(in_lines, lambda hit, i: F.when(hit, i)), lambda i: i.isNotNull())
     # Up to the next start only, so that overlapping windows list a word once.
-    by_windows = bound(F.array_sort("__windows"), lambda at: F.flatten(F.transform(at, lambda s, i: F.sequence(s, F.least(s + words, F.coalesce(F.get(at, i + 1), s + words)) - 1))))
+    by_windows = _bound(F.array_sort("__windows"), lambda at: F.flatten(F.transform(at, lambda s, i: F.sequence(s, F.least(s + words, F.coalesce(F.get(at, i + 1), s + words)) - 1))))
     gone = F.concat(F.coalesce(by_lines, none), F.coalesce(by_windows, none))
 
     def cut(pieces: Column) -> Column:
         kept = F.array_except(F.sequence(F.lit(0), F.size(pieces) - 1), gone)
-        return bound(kept, lambda k: F.struct(F.array_join(F.transform(k, lambda i: F.get(pieces, i)), "").alias("text"), (F.size(pieces) - F.size(k)).alias("gone")))
+        return _bound(kept, lambda k: F.struct(F.array_join(F.transform(k, lambda i: F.get(pieces, i)), "").alias("text"), (F.size(pieces) - F.size(k)).alias("gone")))
 
     marked = F.col("__runs").isNotNull() | F.col("__windows").isNotNull()
-    done = joined.withColumn("__cut", F.when(marked, bound(F.split(text, r"(?<=\S)(?=\s)", -1), cut)))
+    done = joined.withColumn("__cut", F.when(marked, _bound(F.split(text, r"(?<=\S)(?=\s)", -1), cut)))
     out = [F.when(marked, F.col("__cut.text")).otherwise(text).alias("text") if c == "text" else F.col(c) for c in docs.columns]
     return done.select(*out, F.coalesce(count(text), F.lit(0)).cast("long").alias("__n_words"), F.coalesce(F.col("__cut.gone"), F.lit(0)).cast("long").alias("__n_removed"))

@@ -342,6 +342,17 @@ def test_lines_are_equal_with_and_without_their_newline(make_docs):
     assert out[0] == texts[0] and out[1].split() == ["Other", "start", "and", "a", "rest"]
 
 
+def test_short_lines_repeat_as_passages(make_docs):
+    verse = [f"{a} rows of oats" for a in "abcdefghijklmno"]  # 15 lines of four words
+    tail = ["A first line of this passage that has by itself eighty characters, or a few more than that."] + ["b c", "d e", "f g"]
+    few = ["k l m", "n o p", "q r s", "t u v"]  # under 80 characters
+    texts = [f"{x}start {x}\n" + "\n".join(p) + f"\n{x}end {x}" for p in (verse[:9], tail, few) for x in "xy"]
+    texts += ["\n" * 200 + "z\n", "\n" * 200 + "y\n"]
+    out = {r.doc_id: r.text for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
+    assert out[1].split() == out[3].split() == ["ystart", "y", "yend", "y"]
+    assert all(out[i] == texts[i] for i in (0, 2, 4, 5)) and out[7].split() == ["y"]
+
+
 def test_odd_texts_pass_the_passages(make_docs):
     out = {r.doc_id: r for r in line_dedup.deduplicate_passages(make_docs(ODD)).collect()}
     assert len(out) == len(ODD) and all((out[i].text is None) == (t is None) for i, t in enumerate(ODD))
