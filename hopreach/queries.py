@@ -216,6 +216,8 @@ for _g in ("g1", "g2", "g4", "g5", "g6", "g7", "g8", "g9", "g10e", "g11"):
     _add(f"boundary_{_g}", lambda s, d, g=_g: _plain(query.answer(boundary(s, d, g), index_of(s, d, g))), o.sql(_g, _BOUNDARY, o.SEARCH, select=o.ANSWER))
 
 _add("within_hops_k3", lambda s, d: query.within_hops(build(s, d, "g1").edges, build(s, d, "g1").vertices.where("vid % 97 = 0").select("vid"), 3).where("src != dst or hops > 0"), o.within("g1", 3))
+# The SQL of within_hops_k3 takes every 97th vertex; this is the same over all of them.
+_add("within_hops_k3_all", lambda s, d: query.within_hops(build(s, d, "g1").edges, build(s, d, "g1").vertices.select("vid"), 3).where("src != dst or hops > 0"))
 for _g in ("g7", "g10e"):
     _add(f"hop_matrix_{_g}", lambda s, d, g=_g: query.within_hops(build(s, d, g).edges, build(s, d, g).vertices.select("vid"), 64).where("src != dst"), o.sql(_g, o.DISTANCES, select="SELECT s AS src, t AS dst, hops::INTEGER AS hops FROM dist"))
 

@@ -205,3 +205,23 @@ def test_degrees(spark):
     g = graph(spark, [(0, 1), (0, 1), (1, 1), (0, 2)])
     assert {(r.vid, r.out_deg, r.in_deg) for r in g.vertices.collect()} == {(0, 2, 0), (1, 0, 1), (2, 0, 1)}
     assert g.edges.agg(F.count("*")).first()[0] == 2
+
+
+def test_within_hops_of_all_vertices(spark):
+    import __spark_entry__
+    from hopreach.sources.graphs import build
+
+    sf_dir = "/root/testdata/sf0.001"
+    after = {}
+    for r in build(spark, sf_dir, "g1").edges.collect():
+        after.setdefault(r.src, set()).add(r.dst)
+    expected = set()
+    for u in after:
+        front, seen = {u}, {u}
+        for hop in (1, 2, 3):
+            front = {b for a in front for b in after.get(a, ())} - seen
+            seen |= front
+            expected |= {(u, v, hop) for v in front}
+    rows = __spark_entry__.queries()["within_hops_k3_all"](spark, sf_dir).collect()
+    assert len(rows) == len(expected) and {(r.src, r.dst, r.hops) for r in rows} == expected
+    assert len({r.src for r in rows}) == len(after)
