@@ -225,3 +225,22 @@ def test_within_hops_of_all_vertices(spark):
     rows = __spark_entry__.queries()["within_hops_k3_all"](spark, sf_dir).collect()
     assert len(rows) == len(expected) and {(r.src, r.dst, r.hops) for r in rows} == expected
     assert len({r.src for r in rows}) == len(after)
+
+
+def test_nearest_vectors_of_any_number(spark, tmp_path, monkeypatch):
+    from hopreach.sources.graphs import embedding_knn
+
+    rng = random.Random(11)
+    vectors = [(i * 3, [rng.uniform(-1, 1) for _ in range(4)]) for i in range(150)]
+    spark.createDataFrame(vectors, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    held = dict((r.vec_id, r.embedding) for r in spark.read.parquet(f"{tmp_path}/embeddings.parquet").collect())
+
+    def cosine(a, b):
+        return sum(x * y for x, y in zip(a, b, strict=True)) / (sum(x * x for x in a) ** 0.5 * sum(y * y for y in b) ** 0.5)
+
+    expected = {(u, v) for u in held for v in sorted((w for w in held if w != u), key=lambda w: (-cosine(held[u], held[w]), w))[:3]}
+    assert {tuple(r) for r in embedding_knn(spark, str(tmp_path), block=16).collect()} == expected
+
+    refused = spark.range(50_001).selectExpr("id as vec_id", "array(1f, 2f) as embedding")
+    monkeypatch.setattr("hopreach.sources.graphs._read", lambda *_: refused)
+    assert embedding_knn(spark, "").columns == ["src", "dst"]  # planned, not refused
