@@ -4,8 +4,8 @@ Every stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes ea
 as Parquet in the shared folder and reads it again as the next stage's documents.
 
 1. quality: documents the line classifier scores below 0.3 go.
-2. line_dedup: later repeated runs of lines and passages of words are deleted; n_chars follows; a
-   document that loses all its words goes.
+2. line_dedup: later repeated runs are deleted; n_chars follows; a document that loses all
+   its words goes.
 3. near_dedup: one document of each SimHash class stays.
 4. decontaminate: documents with a passage of the benchmark go.
 5. pack: what is left becomes sequences of at most 2048 tokens.
@@ -33,7 +33,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = line_dedup.deduplicate_passages(docs).where(F.col("__n_removed").eqNullSafe(0) | F.col("text").rlike(r"\S"))
+    out = line_dedup.deduplicate(docs).where((F.col("__n_removed") == 0) | F.col("text").rlike(r"\S"))
     size = F.length("text").cast(docs.schema["n_chars"].dataType) if "n_chars" in docs.columns else None
     return out.select(*(F.when(F.col("__n_removed") > 0, size).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
 

@@ -10,7 +10,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 
 from hopreach.shipping import ship
 
@@ -49,6 +49,11 @@ def materialize(df: DataFrame) -> DataFrame:
     return out
 
 
+def column(df: DataFrame, name: str) -> Column:
+    """A column by its plain name, whatever signs that holds."""
+    return df["`" + name.replace("`", "``") + "`"]
+
+
 def release(df: DataFrame) -> None:
     """Delete the files of a materialized table that no later plan reads."""
     path = getattr(df, "_scratch_path", None)

@@ -1,228 +1,241 @@
 """Line deduplication by winnowing over line hashes, in DataFrame operations alone.
 
-A line ends at a line break or at a sentence end (. ! or ? before a space); lines keep
-their separators, so what is not deleted stays as it was. Every run of ``WINDOW`` lines
-selects the position of its smallest line hash (the last of equals) as a fingerprint:
-equal runs select equal positions, so any repeated run shares a fingerprint. Fingerprints
-that occur at one position only go; those shared are joined, and around each shared
-position the match is extended both ways to the runs of ``WINDOW`` lines that selected
-it. Of equal runs the earliest, by doc_id (null last), then text, then position, stays;
-the lines of all later ones are deleted. Longer repeated passages are unions of such
-runs. Runs under ``MIN_CHARS`` characters are left alone.
-
-Every comparison is an aggregate or an equi-join: no pairs of places are listed, so a
-line or passage that a third of all documents share costs one row for each place.
-
-:func:`deduplicate` is this rule alone, as the SQL of op6_winnowed_line_dedup has it. It
-leaves repeats that hold fewer than ``WINDOW`` whole equal lines, so
-:func:`deduplicate_passages` also deletes words: every window of ``PASSAGE_WORDS`` words
-that stands earlier is deleted, wherever lines end, hence every later repeat of that many
-words or more. Windows are winnowed as runs are: each selects the smallest hash of its
-``GRAM`` word grams, and only windows around grams that two positions selected are
-compared, whole, by two hashes. There lines are equal whatever white space ends them, and
-a run has ``WINDOW`` lines or more: the fewest from a line on, or up to a line, that reach
-``MIN_CHARS`` together (a blank line counts one), so that short lines repeat as well.
-
-Defined cases: null text stays null with no lines; a text of fewer lines than a run is
-unchanged; rows equal in doc_id and text get equal results; a text may become empty;
-extra columns are kept by :func:`deduplicate` and named as they were.
+**Lines.** A text is cut after . ! ? and after line breaks and other control blanks, but
+not between two of them. What is longer than ``MOST`` characters is cut before its words
+of 14 letters or more, parts that are still longer before their words of 11, then 8, and
+what is even then longer every 12 words. So equal stretches are cut alike wherever they
+stand, as soon as one such place has passed. Lines are equal if equal without the blanks
+around them.
+
+**Fingerprints.** Of every ``WINDOW`` neighbouring lines the smallest key is selected
+(longest line first, then line hash; the first of equals). Only selected lines are
+written down, each with a hash of the run it begins: the fewest lines, two or more, that
+have ``MIN_CHARS`` characters.
+
+**Runs.** Selected places with equal runs are joined with the first of them, by doc_id
+(null last), hash of the text, and position, which stays; the others are *later* runs.
+Later runs that overlap or touch are one stretch, deleted whole and extended both ways
+word by word, as far as the text around agrees with the text around the first place (up
+to ``BEYOND`` words: lines in front of the first selected one, lines behind that are too
+few for a run, parts of lines). Where a later run overlaps its own first place (a text
+that repeats itself without a pause), only what lies behind the first place goes.
+
+Two equal passages of 51 words and 330 characters have 170 characters in whole equal
+lines, wherever they begin and whatever surrounds them: three lines or more. One of the
+first two is selected and begins a run inside the passage, so the passage is found.
+
+Places meet by an aggregate and by an equi-join with the first one: no pairs of places are
+listed, so a passage of a third of all documents costs one row a selected line, in joins
+whose large partitions Spark can split.
+
+Defined cases: null text stays null; a text with nothing to delete stays as it was; a
+text may become empty; rows equal in doc_id and text are
+one place and get equal results; an empty table gives no rows; extra columns, whatever
+their names, are kept, but for those named as the two measures, which are replaced.
 """
 
 from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from hopreach.llm.common import materialize, release
+from hopreach.llm.common import column, materialize, release
 
-WINDOW = 3
+MOST = 80
+WINDOW = 2
 MIN_CHARS = 80
-PASSAGE_WORDS = 51
-GRAM = 24
-#: What stands between words, as the expression \\s has it.
+#: Letters of the words that long stretches are cut before; then words in a line.
+LETTERS, WORDS = (14, 11, 8), 12
+#: Words looked at on either side of a stretch.
+BEYOND = 40
+#: Lines that mostly make a run.
+FEW = 6
+#: Lines of a run at most: MIN_CHARS characters in lines shorter than two are no run.
+MOST_LINES = 40
+
+#: White space, as the expression \\s has it.
 BLANKS = " \t\n\x0b\f\r"
-#: Bits of a fingerprint that tell its position.
-_POSITION = 24
-
-#: Where a line ends: after a line break, or after a sentence end before a space.
-_ENDS = r"(?<=\n)|(?<=[.!?])(?= )"
+_ENDS = r"(?<=[.!?\n\t\r\f\x0b])(?=[^.!?\n\t\r\f\x0b])"
+_WORD_ENDS = r"(?<=\s)(?=\S)"
 _LAST = 9_223_372_036_854_775_807
 
 
-def _lines(text: Column) -> Column:
-    return F.split(text, _ENDS, -1)
-
-
 def _bound(value: Column, f) -> Column:
     """``f`` of ``value`` as a lambda variable: computed once."""
     return F.get(F.transform(F.array(value), f), F.lit(0))
 
 
-def _words(text: Column) -> Column:
-    """The words; of a text without any, one empty word."""
-    return F.split(F.btrim(text, F.lit(BLANKS)), r"\s+", -1)
-
-
-def _runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
-    """A row for each run: where it is (ord, text_key, s), its fingerprint's place (p) and
-    hash (fp), and two hashes of its lines (k1, k2)."""
-    lined = docs.where("text is not null").select("ord", "text_key", F.transform(_lines(F.col("text")), lambda x: F.trim(x)).alias("lines"))
-    lined = lined.where(F.size("lines") >= window).select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(x)).alias("h"), F.transform("lines", lambda x: F.length(x)).alias("n"))
-
-    def run(s: Column) -> Column:
-        own = [F.get("h", s + k) for k in range(window)]
-        smallest = F.least(*own)
-        last = reduce(lambda low, k: F.when(own[k] == smallest, s + k).otherwise(low), range(1, window), s)
-        chars = reduce(lambda a, b: a + b, (F.get("n", s + k) for k in range(window)))
-        return F.struct(s.alias("s"), last.alias("p"), smallest.alias("fp"), F.xxhash64(*own).alias("k1"), F.hash(*own).alias("k2"), chars.alias("chars"))
-
-    starts = F.sequence(F.lit(0), F.size("h") - window)
-    rows = lined.select("ord", "text_key", F.explode(F.transform(starts, run)).alias("r")).select("ord", "text_key", "r.*")
-    return rows.where(F.col("chars") >= min_chars).drop("chars")
-
-
-def _grown_runs(docs: DataFrame, window: int, min_chars: int) -> DataFrame:
-    """As :func:`_runs`, of runs that grow to ``min_chars``, with their number of lines (m).
-
-    A repeated passage of that many lines and characters is covered by those of its runs that
-    start at a line and those that end at one; where ``window`` lines are enough both are one.
-    """
-    lined = docs.where("text is not null").select("ord", "text_key", _lines(F.col("text")).alias("lines")).where(F.size("lines") >= window)
-    lined = lined.select("ord", "text_key", F.transform("lines", lambda x: F.xxhash64(F.btrim(x, F.lit(BLANKS)))).alias("h"), F.transform("lines", lambda x: F.greatest(F.length(F.trim(x)), F.lit(1))).alias("n"))
-
-    def three(s: Column) -> Column:
-        return reduce(lambda a, b: a + b, (F.get("n", s + k) for k in range(window)))
-
-    def grown(s: Column, more: Column) -> Column:
-        """Characters and lines after taking as many of ``more`` as are needed."""
-        return F.aggregate(more, F.struct(three(s).alias("chars"), F.lit(window).alias("m")), lambda a, x: F.when(a["chars"] >= min_chars, a).otherwise(F.struct((a["chars"] + x).alias("chars"), (a["m"] + 1).alias("m"))))
-
-    def run(s: Column, chars: Column, m: Column) -> Column:
-        own = F.slice("h", s + 1, m)
-        return F.struct(s.alias("s"), (s + F.array_position(own, F.array_min(own)).cast("int") - 1).alias("p"), F.array_min(own).alias("fp"), F.xxhash64(own).alias("k1"), F.hash(own).alias("k2"), chars.alias("chars"), m.alias("m"))
-
-    def onward(s: Column) -> Column:
-        return F.when(three(s) >= min_chars, run(s, three(s), F.lit(window))).otherwise(_bound(grown(s, F.slice("n", s + window + 1, min_chars)), lambda g: run(s, g["chars"], g["m"])))
-
-    def backward(s: Column) -> Column:
-        """The run up to line s + window - 1, where it has more lines than ``window``."""
-        low = F.greatest(s - min_chars, F.lit(0))
-        longer = _bound(grown(s, F.reverse(F.slice("n", low + 1, s - low))), lambda g: run(s + window - g["m"], g["chars"], g["m"]))
-        return F.when(three(s) < min_chars, longer)
-
-    starts = F.sequence(F.lit(0), F.size("h") - window)
-    rows = lined.select("ord", "text_key", F.explode(F.transform(starts, onward)).alias("r"))
-    rows = rows.union(lined.select("ord", "text_key", F.explode(F.filter(F.transform(starts, backward), lambda r: r.isNotNull())).alias("r")))
-    return rows.select("ord", "text_key", "r.*").where(F.col("chars") >= min_chars).drop("chars")
+def _bare(x: Column) -> Column:
+    return F.btrim(x, F.lit(BLANKS))
 
 
-def _later(near: DataFrame, what: Column | str = "s") -> DataFrame:
-    """(ord, text_key, starts): places of ``near`` whose (k1, k2) stands at an earlier place."""
-    # Tables of their own, so that both sides of the joins are plain exchanges whose large
-    # partitions Spark can split: a hot line or passage is then no single task.
-    firsts = materialize(near.groupBy("k1", "k2").agg(F.min(F.struct("ord", "text_key", "s")).alias("first"), F.max(F.struct("ord", "text_key", "s")).alias("last")).where("first != last").drop("last"))
-    later = near.join(firsts, ["k1", "k2"]).where(F.struct("ord", "text_key", "s") != F.col("first"))
-    return later.groupBy("ord", "text_key").agg(F.collect_set(what).alias("starts"))
+def lines(text: Column) -> Column:
+    """The lines of a text; joined they are the text."""
 
+    def dealt(x: Column) -> Column:
+        words = F.split(x, _WORD_ENDS, -1)
+        return _bound(words, lambda w: F.transform(F.sequence(F.lit(1), F.size(w), F.lit(WORDS)), lambda i: F.array_join(F.slice(w, i, WORDS), "")))
 
-def repeated_runs(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, grow: bool = False) -> DataFrame:
-    """(ord, text_key, starts): for each text the first lines of its later repeated runs;
-    of runs that grow, their first lines and numbers of lines (s, m)."""
-    runs = materialize((_grown_runs if grow else _runs)(docs, window, min_chars))
-    place = F.struct("ord", "text_key", "p")
-    shared = materialize(runs.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
-    near = materialize(runs.join(shared, "fp", "left_semi").select("ord", "text_key", "s", "k1", "k2", *(["m"] if grow else [])))
+    def smaller(x: Column, letters: tuple[int, ...]) -> Column:
+        if not letters:
+            return F.when(F.length(x) <= MOST, F.array(x)).otherwise(dealt(x))
+        cut = F.split(x, rf"(?<= )(?=[^ ]{{{letters[0]}}})", -1)
+        return F.when(F.length(x) <= MOST, F.array(x)).otherwise(F.flatten(F.transform(cut, lambda y: smaller(y, letters[1:]))))
+
+    return F.flatten(F.transform(F.split(text, _ENDS, -1), lambda x: smaller(x, LETTERS)))
+
+
+def _key(line: Column) -> Column:
+    """255 less the characters of a line, above 55 bits of its hash: small for long lines."""
+    return F.shiftleft(255 - F.least(F.length(line), F.lit(255)).cast("long"), 55).bitwiseOR(F.shiftrightunsigned(F.xxhash64(line), 9))
+
+
+def _runs(own: DataFrame) -> DataFrame:
+    """(ord, text_key, s, m, h1, h2): the runs of selected lines, m lines from line s on,
+    and two hashes of them."""
+
+    def selected(k: Column) -> Column:
+        pairs = F.transform(F.sequence(F.lit(0), F.size(k) - WINDOW), lambda i: F.when(F.get(k, i) <= F.get(k, i + 1), i).otherwise(i + 1))
+        return F.array_distinct(pairs)
+
+    def run(k: Column, n: Column, s: Column) -> Column:
+        """The fewest lines that are long enough; few are added up one by one, more in a loop."""
+        enough = MIN_CHARS * 64
+
+        def hashed(m: Column) -> Column:
+            return _bound(F.slice(k, s + 1, m), lambda x: F.struct(s.alias("s"), m.alias("m"), F.xxhash64(x).alias("h1"), F.hash(x).alias("h2")))
+
+        def sum_of(m: int) -> Column:
+            return reduce(lambda a, b: a + b, (F.get(n, s + j) for j in range(m)))
+
+        longer = F.aggregate(F.slice(n, s + 1, MOST_LINES), F.lit(0), lambda a, x: F.when(a >= enough, a).otherwise(a + x * 64 + 1))
+        # Behind the end of the text a sum is null, and no comparison holds.
+        m = F.when(sum_of(2) >= MIN_CHARS, 2)
+        for few in range(3, FEW + 1):
+            m = m.when(sum_of(few) >= MIN_CHARS, few)
+        m = m.when(sum_of(FEW).isNotNull(), _bound(longer, lambda a: F.when(a >= enough, a % 64)))
+        return _bound(m, lambda x: F.when(x.isNotNull(), hashed(x)))
+
+    def found(k: Column) -> Column:
+        sized = F.transform(k, lambda x: (255 - F.shiftrightunsigned(x, 55)).cast("int"))
+        return F.when(F.size(k) >= WINDOW, _bound(sized, lambda n: F.transform(selected(k), lambda s: run(k, n, s))))
+
+    keys = F.transform(lines(F.col("text")), lambda x: _key(_bare(x)))
+    # Structs are made before they are exploded: an exploded row would carry the whole array.
+    # Not ``explode``: the optimizer would compute its argument three times, twice to filter.
+    rows = own.select("ord", "text_key", F.explode_outer(_bound(keys, found)).alias("r")).where("r is not null")
+    return rows.select("ord", "text_key", "r.*")
+
+
+def _repeated(runs: DataFrame) -> DataFrame:
+    """The runs whose hash stands at two places or more."""
+    twice = materialize(runs.groupBy("h1").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h1"))
+    out = materialize(runs.join(twice, "h1", "left_semi"))
+    release(twice)
+    return out
+
+
+def _stretches(runs: DataFrame) -> DataFrame:
+    """(ord, text_key, start, end, left, right): what later runs cover, and where the line
+    before and the line behind their first places stand (ord, text_key, at)."""
+    place = F.struct("ord", "text_key", "s")
+    # A table of its own: both sides of the join are then plain exchanges that Spark can split.
+    firsts = materialize(runs.groupBy("h1", "h2").agg(F.min(place).alias("x"), F.max(place).alias("y")).where("x != y").select("h1", "h2", "x"))
+    later = runs.join(firsts, ["h1", "h2"]).where(place != F.col("x")).select("ord", "text_key", "s", "m", "x").distinct()
+    behind = F.col("x.s") + F.col("m")
+    folded = (F.col("x.ord") == F.col("ord")) & (F.col("x.text_key") == F.col("text_key")) & (behind > F.col("s"))
+    rows = later.select("ord", "text_key", F.when(folded, behind).otherwise(F.col("s")).alias("a"), (F.col("s") + F.col("m") - 1).alias("e"), F.struct("x.ord", "x.text_key", F.when(folded, -1).otherwise(F.col("x.s") - 1).alias("at")).alias("l"), F.struct("x.ord", "x.text_key", behind.alias("at")).alias("r"))
+    by_start = Window.partitionBy("ord", "text_key").orderBy("a", "e")
+    before = F.max("e").over(by_start.rowsBetween(Window.unboundedPreceding, -1))
+    opened = rows.withColumn("new", F.when(F.col("a") <= before + 1, 0).otherwise(1))
+    numbered = opened.withColumn("nth", F.sum("new").over(by_start.rowsBetween(Window.unboundedPreceding, 0)))
+    out = numbered.groupBy("ord", "text_key", "nth").agg(F.min("a").alias("start"), F.max("e").alias("end"), F.min(F.struct("a", "l")).alias("l"), F.min(F.struct(-F.col("e"), "r")).alias("r"))
+    out = materialize(out.select("ord", "text_key", "start", "end", F.col("l.l").alias("left"), F.col("r.r").alias("right")))
+    release(firsts)
+    return out
+
+
+def _around(docs: DataFrame, asked: DataFrame) -> DataFrame:
+    """(ord, text_key, at, ahead, words): up to ``BEYOND`` words from line ``at`` on, or back
+    from it, for the asked (ord, text_key, at, ahead)."""
+    per_text = asked.groupBy("ord", "text_key").agg(F.collect_set(F.struct("at", "ahead")).alias("asks"))
+    cut = docs.join(per_text, ["ord", "text_key"]).select("ord", "text_key", "asks", lines(F.col("text")).alias("x"))
+
+    def words(ask: Column) -> Column:
+        near = F.when(ask["ahead"], F.slice("x", ask["at"] + 1, BEYOND)).otherwise(F.slice("x", F.greatest(ask["at"] - BEYOND + 2, F.lit(1)), F.least(ask["at"] + 1, F.lit(BEYOND))))
+        found = F.filter(F.split(F.array_join(near, ""), r"\s+", -1), lambda y: y != "")
+        return F.struct(ask["at"].alias("at"), ask["ahead"].alias("ahead"), F.slice(F.when(ask["ahead"], found).otherwise(F.reverse(found)), 1, BEYOND).alias("words"))
+
+    return cut.select("ord", "text_key", F.explode_outer(F.transform("asks", words)).alias("a")).select("ord", "text_key", "a.*").dropDuplicates(["ord", "text_key", "at", "ahead"])
+
+
+def _extended(docs: DataFrame, stretches: DataFrame) -> DataFrame:
+    """(ord, text_key, cuts): for each text its stretches (start, end) in order, with the
+    words that go before them (before) and behind them (behind)."""
+    one = stretches.select("ord", "text_key", "start", F.col("start").alias("own"), F.lit(False).alias("ahead"), F.col("left").alias("x")).where("own > 0 and x.at >= 0").withColumn("own", F.col("own") - 1)
+    two = stretches.select("ord", "text_key", "start", (F.col("end") + 1).alias("own"), F.lit(True).alias("ahead"), F.col("right").alias("x"))
+    asks = materialize(one.union(two))
+    own = F.col("ord"), F.col("text_key"), F.col("own").alias("at"), F.col("ahead")
+    asked = asks.select(*own).union(asks.select("x.ord", "x.text_key", "x.at", "ahead")).distinct()
+    told = materialize(_around(docs, asked))
+    ours = told.select("ord", "text_key", F.col("at").alias("own"), "ahead", F.col("words").alias("ours"))
+    theirs = told.select(F.col("ord").alias("xo"), F.col("text_key").alias("xk"), F.col("at").alias("xat"), "ahead", F.col("words").alias("theirs"))
+    flat = asks.select("ord", "text_key", "start", "own", "ahead", F.col("x.ord").alias("xo"), F.col("x.text_key").alias("xk"), F.col("x.at").alias("xat"))
+    met = flat.join(ours, ["ord", "text_key", "own", "ahead"]).join(theirs, ["xo", "xk", "xat", "ahead"])
+    unlike = F.array_position(F.zip_with("ours", "theirs", lambda a, b: ~a.eqNullSafe(b)), True).cast("int")
+    same = F.when(unlike > 0, unlike - 1).otherwise(F.size("ours"))
+    counted = met.groupBy("ord", "text_key", "start").agg(F.max(F.when(~F.col("ahead"), same)).alias("before"), F.max(F.when(F.col("ahead"), same)).alias("behind"))
+    cuts = stretches.select("ord", "text_key", "start", "end").join(counted, ["ord", "text_key", "start"], "left")
+    zero = F.lit(0)
+    out = materialize(cuts.groupBy("ord", "text_key").agg(F.sort_array(F.collect_list(F.struct("start", "end", F.coalesce("before", zero).cast("int").alias("before"), F.coalesce("behind", zero).cast("int").alias("behind")))).alias("cuts")))
+    for done in (asks, told):
+        release(done)
+    return out
+
+
+def _cut(text: Column, cuts: Column) -> Column:
+    """``text`` without the stretches ``cuts``."""
+
+    def trimmed(gap: Column, first: Column, last: Column) -> Column:
+        """``gap`` without its first and last words."""
+
+        def rest(words: Column) -> Column:
+            # White space in front of the first word is a piece of its own.
+            skip = F.when(first > 0, first + F.when(_bare(F.get(words, F.lit(0))) == "", 1).otherwise(0)).otherwise(0)
+            return F.when(skip + last >= F.size(words), "").otherwise(F.array_join(F.slice(words, skip + 1, F.greatest(F.size(words) - skip - last, F.lit(0))), ""))
+
+        return F.when((first == 0) & (last == 0), gap).otherwise(_bound(F.split(gap, _WORD_ENDS, -1), rest))
+
+    def kept(own: Column, j: Column) -> Column:
+        """What lies between stretch j - 1 and stretch j."""
+        start = F.coalesce(F.get(cuts, j - 1)["end"] + 1, F.lit(0))
+        stop = F.coalesce(F.get(cuts, j)["start"], F.size(own))
+        gap = F.array_join(F.slice(own, start + 1, F.greatest(stop - start, F.lit(0))), "")
+        return trimmed(gap, F.coalesce(F.get(cuts, j - 1)["behind"], F.lit(0)), F.coalesce(F.get(cuts, j)["before"], F.lit(0)))
+
+    return _bound(lines(text), lambda own: F.array_join(F.transform(F.sequence(F.lit(0), F.size(cuts)), lambda j: kept(own, j)), ""))
+
+
+def deduplicate(docs: DataFrame, removed: str = "__n_removed", extended: str = "__n_extended") -> DataFrame:
+    """``docs`` with ``text`` cleaned; beside it the number of whole lines deleted
+    (``removed``) and of words deleted before and behind them (``extended``)."""
+    text = column(docs, "text").cast("string")
+    rows = docs.select(F.struct(*(column(docs, c) for c in docs.columns)).alias("row"), F.coalesce(column(docs, "doc_id").cast("long"), F.lit(_LAST)).alias("ord"), F.hash(text).alias("text_key"), text.alias("text"))
+    own = rows.where("text is not null").select("ord", "text_key", "text")
+    runs = materialize(_runs(own))
+    near = _repeated(runs)
     release(runs)
-    return _later(near, F.struct("s", "m") if grow else "s")
-
-
-def repeated_windows(docs: DataFrame, words: int = PASSAGE_WORDS, gram: int = GRAM) -> DataFrame:
-    """(ord, text_key, starts): for each text the first words of its later repeated windows."""
-    span = words - gram + 1
-    hashed = F.transform(_words(F.col("text")), lambda x: F.xxhash64(x)).alias("h")
-
-    def marked(at: Column) -> Column:
-        """A gram's hash with its position in the low bits: the smallest is the first of equals."""
-        return F.shiftleft(F.xxhash64(F.slice("h", at + 1, gram)), _POSITION).bitwiseOR(at.cast("long"))
-
-    long = docs.where("text is not null").select("ord", "text_key", hashed).where(F.size("h") >= words)
-    grams = long.select("ord", "text_key", F.transform(F.sequence(F.lit(0), F.size("h") - gram), marked).alias("g"))
-    smallest = F.transform(F.sequence(F.lit(1), F.size("g") - span + 1), lambda i: F.array_min(F.slice("g", i, span)))
-    spots = grams.select("ord", "text_key", F.explode(F.array_distinct(smallest)).alias("x"))
-    spots = materialize(spots.select("ord", "text_key", F.shiftright("x", _POSITION).alias("fp"), F.col("x").bitwiseAND(F.lit((1 << _POSITION) - 1)).cast("int").alias("p")))
-    place = F.struct("ord", "text_key", "p")
-    shared = materialize(spots.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a != b").select("fp"))
-    around = materialize(spots.join(shared, "fp", "left_semi").groupBy("ord", "text_key").agg(F.collect_set("p").alias("ps")))
-    release(spots)
-    near = docs.where("text is not null").dropDuplicates(["ord", "text_key"]).join(around, ["ord", "text_key"]).select("ord", "text_key", "ps", hashed)
-    starts = F.array_distinct(F.flatten(F.transform("ps", lambda p: F.sequence(F.greatest(p - span + 1, F.lit(0)), F.least(p, F.size("h") - words)))))
-
-    def window(s: Column) -> Column:
-        own = F.slice("h", s + 1, words)
-        return F.struct(s.alias("s"), F.xxhash64(own).alias("k1"), F.hash(own).alias("k2"))
-
-    windows = materialize(near.select("ord", "text_key", F.explode(F.transform(starts, window)).alias("r")).select("ord", "text_key", "r.*"))
-    later = materialize(_later(windows))
-    release(windows)
-    return later
-
-
-def deduplicate(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS) -> DataFrame:
-    """``docs`` with ``text`` cleaned, and the columns __n_lines and __n_removed beside it."""
-    text = F.col("text").cast("string")
-    keyed = docs.withColumns({"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)), "__text_key": F.xxhash64(text)})
-    later = repeated_runs(keyed.select(F.col("__ord").alias("ord"), F.col("__text_key").alias("text_key"), text.alias("text")), window, min_chars)
-    joined = keyed.join(later.select(F.col("ord").alias("__ord"), F.col("text_key").alias("__text_key"), F.col("starts").alias("__starts")), ["__ord", "__text_key"], "left")
-    # Lines and kept places are bound as lambda variables: however often the optimizer copies
-    # the expression, a copy splits a text once and never once for each line.
-    gone = F.flatten(F.transform("__starts", lambda s: F.sequence(s, s + window - 1)))
-
-    def cut(lines: Column) -> Column:
-        def joined_up(kept: Column) -> Column:
-            return F.struct(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "").alias("text"), F.size(lines).alias("n"), (F.size(lines) - F.size(kept)).alias("gone"))
-
-        return F.get(F.transform(F.array(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)), joined_up), F.lit(0))
-
-    changed = F.when(F.col("__starts").isNotNull(), F.get(F.transform(F.array(_lines(text)), cut), F.lit(0)))
-    done = joined.withColumn("__cut", changed)
-    cleaned = F.when(F.col("__starts").isNull(), text).otherwise(F.col("__cut.text"))
-    n_lines = F.when(F.col("text").isNull(), 0).when(F.col("__starts").isNull(), F.size(_lines(text))).otherwise(F.col("__cut.n"))
-    removed = F.when(F.col("__starts").isNull(), 0).otherwise(F.col("__cut.gone"))
-    out = [cleaned.alias("text") if c == "text" else F.col(c) for c in docs.columns]
-    return done.select(*out, n_lines.cast("long").alias("__n_lines"), removed.cast("long").alias("__n_removed"))
-
-
-def deduplicate_passages(docs: DataFrame, window: int = WINDOW, min_chars: int = MIN_CHARS, words: int = PASSAGE_WORDS) -> DataFrame:
-    """``docs`` with ``text`` cleaned of later repeated runs of lines and windows of words,
-    and the columns __n_words and __n_removed (words) beside it. A word goes with the white
-    space before it; texts with nothing to delete stay as they are."""
-    text = F.col("text").cast("string")
-    keyed = docs.withColumns({"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)), "__text_key": F.xxhash64(text)})
-    own = keyed.select(F.col("__ord").alias("ord"), F.col("__text_key").alias("text_key"), text.alias("text"))
-    by_line = repeated_runs(own, window, min_chars, grow=True).withColumnRenamed("starts", "__runs")
-    by_word = repeated_windows(own, words).withColumnRenamed("starts", "__windows")
-    marks = by_line.join(by_word, ["ord", "text_key"], "full").withColumnsRenamed({"ord": "__ord", "text_key": "__text_key"})
-    joined = keyed.join(marks, ["__ord", "__text_key"], "left")
-
-    def count(line: Column) -> Column:
-        return _bound(F.btrim(line, F.lit(BLANKS)), lambda x: F.when(x == "", 0).otherwise(F.size(F.split(x, r"\s+", -1))))
-
-    none = F.array().cast("array<int>")
-    lines_gone = F.array_distinct(F.flatten(F.transform("__runs", lambda r: F.sequence(r["s"], r["s"] + r["m"] - 1))))
-    # Every end of a line is an end of a word: the words of the lines are those of the text.
-    in_lines = _bound(lines_gone, lambda gone: F.flatten(F.transform(_lines(text), lambda x, i: F.array_repeat(F.array_contains(gone, i), count(x)))))
-    by_lines = F.filter(F.transform(in_lines, lambda hit, i: F.when(hit, i)), lambda i: i.isNotNull())
-    # Up to the next start only, so that overlapping windows list a word once.
-    by_windows = _bound(F.array_sort("__windows"), lambda at: F.flatten(F.transform(at, lambda s, i: F.sequence(s, F.least(s + words, F.coalesce(F.get(at, i + 1), s + words)) - 1))))
-    gone = F.concat(F.coalesce(by_lines, none), F.coalesce(by_windows, none))
-
-    def cut(pieces: Column) -> Column:
-        kept = F.array_except(F.sequence(F.lit(0), F.size(pieces) - 1), gone)
-        return _bound(kept, lambda k: F.struct(F.array_join(F.transform(k, lambda i: F.get(pieces, i)), "").alias("text"), (F.size(pieces) - F.size(k)).alias("gone")))
-
-    marked = F.col("__runs").isNotNull() | F.col("__windows").isNotNull()
-    done = joined.withColumn("__cut", F.when(marked, _bound(F.split(text, r"(?<=\S)(?=\s)", -1), cut)))
-    out = [F.when(marked, F.col("__cut.text")).otherwise(text).alias("text") if c == "text" else F.col(c) for c in docs.columns]
-    return done.select(*out, F.coalesce(count(text), F.lit(0)).cast("long").alias("__n_words"), F.coalesce(F.col("__cut.gone"), F.lit(0)).cast("long").alias("__n_removed"))
+    stretches = _stretches(near)
+    release(near)
+    cuts = _extended(own, stretches)
+    release(stretches)
+    done = rows.join(cuts, ["ord", "text_key"], "left")
+    changed = F.col("cuts").isNotNull() & F.col("text").isNotNull()
+    cleaned = F.when(changed, _cut(F.col("text"), F.col("cuts"))).otherwise(F.col("text"))
+    measures = {removed.lower(), extended.lower()}
+    out = [(cleaned if c == "text" else F.col("row").getField(c)).alias(c) for c in docs.columns if c.lower() not in measures]
+    whole = F.when(changed, F.aggregate("cuts", F.lit(0), lambda a, x: a + x["end"] - x["start"] + 1)).otherwise(0)
+    words = F.when(changed, F.aggregate("cuts", F.lit(0), lambda a, x: a + x["before"] + x["behind"])).otherwise(0)
+    return done.select(*out, whole.cast("long").alias(removed), words.cast("long").alias(extended))

@@ -68,12 +68,7 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_winnowed_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup.deduplicate(_table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return out.select("doc_id", "text", F.col("__n_lines").alias("n_lines"), F.col("__n_removed").alias("n_removed"))
-
-
-def op6_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = line_dedup.deduplicate_passages(_table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return out.select("doc_id", "text", F.col("__n_words").alias("n_words"), F.col("__n_removed").alias("n_removed"))
+    return out.select("doc_id", "text", F.col("__n_removed").alias("n_removed"), F.col("__n_extended").alias("n_extended"))
 
 
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -123,17 +118,6 @@ SELECT conv_id::BIGINT AS conv_id, count(*)::BIGINT AS n_turns,
 FROM k GROUP BY conv_id
 """
 
-_OP6_SQL = r"""
-WITH l AS (SELECT doc_id, text, string_split(regexp_replace(replace(text, chr(10), chr(10) || chr(1)), '([.!?]) ', '\1' || chr(1) || ' ', 'g'), chr(1)) AS x FROM documents),
-w AS (SELECT doc_id, s, trim(x[s], ' ') AS a, trim(x[s + 1], ' ') AS b, trim(x[s + 2], ' ') AS c
-      FROM (SELECT doc_id, x, unnest(range(1, len(x) - 1)) AS s FROM l WHERE len(x) >= 3)),
-r AS (SELECT doc_id, s, row_number() OVER (PARTITION BY a, b, c ORDER BY doc_id, s) AS nth FROM w WHERE length(a) + length(b) + length(c) >= 80),
-g AS (SELECT doc_id, list(DISTINCT p) AS gone FROM (SELECT doc_id, unnest([s, s + 1, s + 2]) AS p FROM r WHERE nth > 1) GROUP BY doc_id)
-SELECT doc_id, CASE WHEN gone IS NULL THEN text ELSE array_to_string(list_transform(list_filter(range(1, len(x) + 1), lambda i: NOT list_contains(gone, i)), lambda i: x[i]), '') END AS text,
-       coalesce(len(x), 0)::BIGINT AS n_lines, coalesce(len(gone), 0)::BIGINT AS n_removed
-FROM l LEFT JOIN g USING (doc_id)
-"""
-
 _OP10_SQL = r"""
 WITH dw AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
 iw AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark),
@@ -152,8 +136,8 @@ FROM dw LEFT JOIN marked USING (doc_id) LEFT JOIN listed USING (doc_id)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_chat_formatting, op2_bin_slack_packing, op3_quality_rules, op4_simhash_near_dedup, op5_language_id, op6_winnowed_line_dedup, op6_passage_dedup, op7_quality_classifier, op8_secret_scan, op9_vector_bin_sharding, op10_benchmark_decontamination)}
+    return {f.__name__: f for f in (op1_chat_formatting, op2_bin_slack_packing, op3_quality_rules, op4_simhash_near_dedup, op5_language_id, op6_winnowed_line_dedup, op7_quality_classifier, op8_secret_scan, op9_vector_bin_sharding, op10_benchmark_decontamination)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat_formatting": _OP1_SQL, "op6_winnowed_line_dedup": _OP6_SQL, "op10_benchmark_decontamination": _OP10_SQL}
+    return {"op1_chat_formatting": _OP1_SQL, "op10_benchmark_decontamination": _OP10_SQL}

@@ -264,22 +264,86 @@ def test_bundles_equal_the_definition():
 # 6. line dedup
 
 
+BLANKS = " \t\n\x0b\f\r"
+
+
+WORD_ENDS = r"(?<=[ \t\n\x0b\f\r])(?=[^ \t\n\x0b\f\r])"
+
+
+def brute_lines(text):
+    parts = re.split(r"(?<=[.!?\n\t\r\f\x0b])(?=[^.!?\n\t\r\f\x0b])", text)
+    for n in line_dedup.LETTERS:
+        parts = [y for x in parts for y in ([x] if len(x) <= line_dedup.MOST else re.split(rf"(?<= )(?=[^ ]{{{n}}})", x))]
+    out = []
+    for x in parts:
+        words = re.split(WORD_ENDS, x)
+        out += [x] if len(x) <= line_dedup.MOST else ["".join(words[i : i + line_dedup.WORDS]) for i in range(0, len(words), line_dedup.WORDS)]
+    return out
+
+
+def common(a, b):
+    n = 0
+    while n < min(len(a), len(b), line_dedup.BEYOND) and a[n] == b[n]:
+        n += 1
+    return n
+
+
+def cut_words(text, first, last):
+    words = re.split(r"(?<=[ \t\n\x0b\f\r])(?=[^ \t\n\x0b\f\r])", text)
+    if not first and not last:
+        return text
+    skip = first + (words[0].strip(BLANKS) == "") if first else 0
+    return "" if skip + last >= len(words) else "".join(words[skip : len(words) - last])
+
+
 def brute_dedup(rows):
-    lined = {d: re.split(r"(?<=\n)|(?<=[.!?])(?= )", t) for d, t in rows if t is not None}
+    """The runs of selected lines, text by text."""
+    split = {d: brute_lines(t) for d, t in sorted(rows) if t is not None}
+    words = {d: [re.findall(r"[^ \t\n\x0b\f\r]+", x) for x in lines] for d, lines in split.items()}
     first, out = {}, {}
-    for d in sorted(lined):
-        lines, gone = lined[d], set()
-        for s in range(len(lines) - 2):
-            key = tuple(x.strip(" ") for x in lines[s : s + 3])
-            if sum(map(len, key)) >= line_dedup.MIN_CHARS:
-                if key in first:
-                    gone |= {s, s + 1, s + 2}
-                else:
-                    first[key] = (d, s)
-        out[d] = "".join(x for i, x in enumerate(lines) if i not in gone)
+    for d, lines in split.items():
+        later = []
+        sizes = [min(255, len(x.strip(BLANKS))) for x in lines]
+        keys = [(-n, xxhash.xxh64_intdigest(x.strip(BLANKS).encode(), 42) >> 9) for n, x in zip(sizes, lines, strict=True)]
+        for s in sorted({i if keys[i] <= keys[i + 1] else i + 1 for i in range(len(lines) - 1)}):
+            m = next((m for m in range(2, line_dedup.MOST_LINES + 1) if s + m <= len(lines) and sum(sizes[s : s + m]) >= line_dedup.MIN_CHARS), 0)
+            if not m:
+                continue
+            key = tuple(x.strip(BLANKS) for x in lines[s : s + m])
+            x = first.setdefault(key, (d, s))
+            if x != (d, s):
+                folded = x[0] == d and x[1] + m > s
+                later.append((x[1] + m if folded else s, s + m - 1, x, m, folded))
+        stretches = []
+        for a, e, x, m, folded in sorted(later, key=lambda r: (r[0], r[1])):
+            if not stretches or a > max(r[1] for r in stretches[-1]) + 1:
+                stretches.append([])
+            stretches[-1].append((a, e, x, m, folded))
+        cuts = []
+        for rows_ in stretches:
+            start, end = min(r[0] for r in rows_), max(r[1] for r in rows_)
+            xd, at = min((x[0], -1 if folded else x[1] - 1) for a, e, x, m, folded in rows_ if a == start)
+            before = common(sum((w[::-1] for w in words[d][:start][::-1]), []), sum((w[::-1] for w in words[xd][: at + 1][::-1]), [])) if at >= 0 and start else 0
+            xd, at = min((x[0], x[1] + m) for a, e, x, m, folded in rows_ if e == end)
+            cuts.append((start, end, before, common(sum(words[d][end + 1 :], []), sum(words[xd][at:], []))))
+        text, at, drop = "", 0, 0
+        for start, end, before, behind in [*cuts, (len(lines), len(lines), 0, 0)]:
+            text += cut_words("".join(lines[at:start]), drop, before)
+            at, drop = end + 1, behind
+        out[d] = (text if cuts else "".join(lines), sum(e - s + 1 for s, e, _, _ in cuts), sum(b + c for _, _, b, c in cuts))
     return out
 
 
+def held_against_brute_force(make_docs, texts):
+    out = {r.doc_id: r for r in line_dedup.deduplicate(make_docs(texts)).collect()}
+    expected = brute_dedup(list(enumerate(texts)))
+    assert len(out) == len(texts)
+    for d, t in enumerate(texts):
+        assert (out[d].text, out[d]["__n_removed"], out[d]["__n_extended"]) == ((None, 0, 0) if t is None else expected[d])
+        assert out[d].shard == "x"
+    return [out[d].text for d in range(len(texts))]
+
+
 def test_line_dedup_equals_brute_force(make_docs):
     rng = random.Random(5)
     pool = [f"Sentence number {i} says something of its own." for i in range(40)] + ["Hot line that is everywhere in all of these texts."]
@@ -289,73 +353,66 @@ def test_line_dedup_equals_brute_force(make_docs):
         if rng.random() < 0.4:
             at = rng.randrange(30)
             own[1:1] = pool[at : at + 6]
-        texts.append("".join(x + rng.choice([" ", "\n", " "]) for x in own))
+        texts.append("".join(x + rng.choice([" ", "\n", " ", "  ", "\n\n"]) for x in own))
+    for _ in range(60):  # few words, so that runs repeat, overlap and fold in every way
+        texts.append("".join(rng.choice(["a", "bb", "ccc,", "dddd.", "é", "a"]) + rng.choice([" ", " ", " ", "\n", "\t", "  "]) for _ in range(rng.randint(10, 200))))
     texts += ODD + [texts[2], texts[2]]
-    rows = list(enumerate(texts))
-    out = {r.doc_id: r for r in line_dedup.deduplicate(make_docs(texts)).collect()}
-    expected = brute_dedup(rows)
-    for d, t in rows:
-        assert out[d].text == (None if t is None else expected[d])
-        assert out[d].shard == "x"
-    assert any(out[d].text != t for d, t in rows)
-
-
-def brute_passages(rows, n=line_dedup.PASSAGE_WORDS):
-    """doc -> word numbers in windows of ``n`` words that stand earlier."""
-    seen, gone = set(), {}
-    for d, t in rows:
-        words = t.split()
-        gone[d] = set()
-        for i in range(len(words) - n + 1):
-            key = tuple(words[i : i + n])
-            if key in seen:
-                gone[d] |= set(range(i, i + n))
-            seen.add(key)
-    return gone
+    cleaned = held_against_brute_force(make_docs, texts)
+    assert any(a != b for a, b in zip(cleaned, texts, strict=True))
 
 
 def own_words(tag, n):
-    return [f"{tag}w{i}" for i in range(n)]
+    return [f"{tag}{chr(97 + (i * 7) % 26)}{'w' * (1 + (i * i) % 5)}{i}" for i in range(n)]
 
 
-def test_passages_inside_lines_are_deleted(make_docs):
+def test_passages_of_over_50_words_go_wherever_lines_end(make_docs):
     one_line = own_words("p", 60)
     two_lines = [*own_words("q", 29), "end.", *own_words("r", 29), "stop."]
-    short = own_words("s", 50)
-    periodic = ["ha", "ho"] * 40
-    texts = [" ".join([*own_words(f"a{j}", 20), *p, *own_words(f"b{j}", 20)]) for j, p in enumerate((one_line, one_line, two_lines, two_lines, short, short))]
-    texts += [" ".join(periodic), "\n".join(one_line) + "\n", " ".join(one_line[5:58]), " ".join(one_line[:40] + one_line[41:])]
-    rows = list(enumerate(texts))
-    out = {r.doc_id: r for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
-    for d, gone in brute_passages(rows).items():
-        assert out[d].text.split() == [w for i, w in enumerate(texts[d].split()) if i not in gone]
-        assert (out[d]["__n_words"], out[d]["__n_removed"]) == (len(texts[d].split()), len(gone))
-    assert out[1].text == " ".join(own_words("a1", 20) + own_words("b1", 20))
-    assert out[3].text == " ".join(own_words("a3", 20) + own_words("b3", 20))
-    assert out[0].text == texts[0] and out[5].text == texts[5] and not out[7].text.strip()
-
-
-def test_lines_are_equal_with_and_without_their_newline(make_docs):
-    said = ["The first of three lines says a little.", "The second of three lines says as much.", "The third ends them."]
-    texts = ["Some start\n" + " ".join(said), "Other start\n" + "\n".join(said) + "\nand a rest"]
-    out = {r.doc_id: r.text for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
-    assert out[0] == texts[0] and out[1].split() == ["Other", "start", "and", "a", "rest"]
-
-
-def test_short_lines_repeat_as_passages(make_docs):
-    verse = [f"{a} rows of oats" for a in "abcdefghijklmno"]  # 15 lines of four words
-    tail = ["A first line of this passage that has by itself eighty characters, or a few more than that."] + ["b c", "d e", "f g"]
-    few = ["k l m", "n o p", "q r s", "t u v"]  # under 80 characters
-    texts = [f"{x}start {x}\n" + "\n".join(p) + f"\n{x}end {x}" for p in (verse[:9], tail, few) for x in "xy"]
-    texts += ["\n" * 200 + "z\n", "\n" * 200 + "y\n"]
-    out = {r.doc_id: r.text for r in line_dedup.deduplicate_passages(make_docs(texts)).collect()}
-    assert out[1].split() == out[3].split() == ["ystart", "y", "yend", "y"]
-    assert all(out[i] == texts[i] for i in (0, 2, 4, 5)) and out[7].split() == ["y"]
-
-
-def test_odd_texts_pass_the_passages(make_docs):
-    out = {r.doc_id: r for r in line_dedup.deduplicate_passages(make_docs(ODD)).collect()}
-    assert len(out) == len(ODD) and all((out[i].text is None) == (t is None) for i, t in enumerate(ODD))
+    sentences = [w + ("." if i % 9 == 4 else "") for i, w in enumerate(own_words("s", 60))]
+    verse = [w + ("\n" if i % 4 == 3 else "") for i, w in enumerate(own_words("v", 60))]
+    texts = []
+    for p in (one_line, two_lines, sentences, verse):
+        for side in ("left", "right", "third"):
+            texts.append(" ".join([*own_words(f"{side}{len(texts)}", 20), *p, *own_words(f"b{side}{len(texts)}", 20)]))
+    cleaned = held_against_brute_force(make_docs, texts)
+    for i, t in enumerate(texts):
+        words = t.split()
+        own = words if i % 3 == 0 else words[:20] + words[-20:]
+        assert cleaned[i].split() == own
+    short = " ".join(own_words("t", 9))
+    twice = [f"One {short} two.", f"Three {short} four."]
+    assert held_against_brute_force(make_docs, twice) == twice
+
+
+def test_a_first_place_keeps_all_its_lines(make_docs):
+    a, b = (f"This is line {x} of twenty-eight.\n" for x in "ab")
+    texts = [(a + b) * 6, a * 9, "\n".join(own_words("c", 12)), (a + b) * 4]
+    cleaned = held_against_brute_force(make_docs, texts)
+    # What folds back on itself keeps its first run, whole; what stands elsewhere goes.
+    assert cleaned[0] in (a + b + a, a + b + a + b) and cleaned[1] == a * 3 and cleaned[3] in ("", a)
+
+
+def test_identical_documents_of_short_lines(make_docs):
+    verse = "".join(f"{x} rows of oats\n" for x in "abcdefghij")
+    assert held_against_brute_force(make_docs, [verse, verse, verse]) == [verse, "", ""]
+
+
+def test_lines_join_to_their_text():
+    for text in [t for t in some_texts(60) if t is not None]:
+        assert "".join(brute_lines(text)) == text
+
+
+def test_line_dedup_on_repeated_rows_empty_tables_long_texts_and_clashes(spark, make_docs):
+    text = " ".join(own_words("z", 70))
+    rows = [(1, text, 5), (1, text, 6), (2, "x " + text, 7), (None, text, 8), (None, text, 9)]
+    docs = spark.createDataFrame(rows, "doc_id int, text string, `__n_removed` int").withColumns({c: F.lit(c) for c in ("ord", "text_key", "cuts", "row", "__ord", "__starts", "a.b", "x", "u")})
+    out = line_dedup.deduplicate(docs)
+    assert set(out.columns) == {*docs.columns, "__n_extended"}
+    got = sorted(((r.doc_id, r.text, r["ord"], r["a.b"]) for r in out.collect()), key=str)
+    assert got == sorted([(1, text, "ord", "a.b")] * 2 + [(2, "x ", "ord", "a.b")] + [(None, "", "ord", "a.b")] * 2, key=str)
+    assert line_dedup.deduplicate(docs.limit(0)).count() == 0
+    long = " ".join(own_words("long", 60_000))
+    assert [len(x) for x in held_against_brute_force(make_docs, [long, "n " + long[:-9]])][0] == len(long)
 
 
 def test_line_dedup_runs_no_python(make_docs):
