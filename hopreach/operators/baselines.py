@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import wraps
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from hopreach.functions.reach import order_excludes
 from hopreach.operators.graph import Graph
 from hopreach.operators.index import HopIndex
-from hopreach.operators.query import answer, within_hops
+from hopreach.operators.query import answer, numbered, within_hops
 from hopreach.plans.rounds import is_empty, ranked, settled
 
 
@@ -19,6 +20,19 @@ def _result(queries: DataFrame, hits: DataFrame) -> DataFrame:
     return queries.join(found, "qid", "left").select("qid", "u", "v", "k", F.coalesce("__hit", F.lit(False)).alias("reachable"))
 
 
+def by_row(run):
+    """A baseline that may be asked with a qid on several rows: it sees row numbers instead."""
+
+    @wraps(run)
+    def asked(of, queries: DataFrame, *args, **how) -> DataFrame:
+        rows = numbered(queries)
+        out = run(of, rows.select(F.col("nq").alias("qid"), "u", "v", "k"), *args, **how)
+        names = rows.select("nq", F.col("qid").alias("id"))
+        return out.withColumnRenamed("qid", "nq").join(names, "nq").select(F.col("id").alias("qid"), *(c for c in out.columns if c != "qid"))
+
+    return asked
+
+
 def _search(edges: DataFrame, queries: DataFrame, max_rounds: int = 10_000) -> DataFrame:
     """qids whose v is met within k hops; null k goes on until nothing is new."""
     hits = settled(queries.where("u = v and (k is null or k >= 0)").select("qid"))
@@ -35,6 +49,7 @@ def _search(edges: DataFrame, queries: DataFrame, max_rounds: int = 10_000) -> D
     return hits
 
 
+@by_row
 def bfs_answer(g: Graph, queries: DataFrame, bidirectional: bool = False) -> DataFrame:
     """Bounded search for each query, without an index."""
     if not bidirectional:
@@ -54,12 +69,14 @@ def bfs_answer(g: Graph, queries: DataFrame, bidirectional: bool = False) -> Dat
 
 @dataclass
 class CoverIndex:
-    """``cover`` (vid) and hop distances between its vertices, the zero diagonal included."""
+    """``cover`` (vid) and hop distances up to ``k_max`` between its vertices, the zero
+    diagonal included."""
 
     graph: Graph
     cover: DataFrame
     distances: DataFrame
     full: bool
+    k_max: int
 
 
 def vertex_cover(g: Graph) -> DataFrame:
@@ -84,7 +101,7 @@ def build_cover_index(g: Graph, k_max: int, budget: int | None = None) -> CoverI
     else:
         cover = settled(g.vertices.orderBy(F.desc(F.col("in_deg") + F.col("out_deg")), "vid").limit(budget).select("vid"))
     reach = within_hops(g.edges, cover, k_max).join(cover.toDF("dst"), "dst", "left_semi").select("src", "dst", "hops")
-    return CoverIndex(g, cover, settled(reach.union(cover.select("vid", "vid", F.lit(0)))), budget is None)
+    return CoverIndex(g, cover, settled(reach.union(cover.select("vid", "vid", F.lit(0)))), budget is None, k_max)
 
 
 def _through_cover(index: CoverIndex, ends: DataFrame, backward: bool) -> DataFrame:
@@ -101,26 +118,34 @@ def _through_cover(index: CoverIndex, ends: DataFrame, backward: bool) -> DataFr
 
 
 def cover_answer(index: CoverIndex, queries: DataFrame, explain: bool = False) -> DataFrame:
-    """Answers through the cover; what a partial cover cannot decide is searched. With
-    ``explain`` also ``fell_back``."""
+    """Answers through the cover, a row for each row of ``queries`` (k null: plain
+    reachability). What the cover cannot decide is searched: ends whose ways do not all lead
+    through it, and misses beyond ``k_max``, where its distances end. With ``explain`` also
+    ``fell_back``."""
+    rows_of = numbered(queries)
+    queries = rows_of.select(F.col("nq").alias("qid"), "u", "v", "k")
     u = settled(_through_cover(index, queries.select(F.col("u").alias("vid")).distinct(), False))
     v = settled(_through_cover(index, queries.select(F.col("v").alias("vid")).distinct(), True))
     rows = queries.join(u.toDF("u", "cu", "du", "fu"), "u").join(v.toDF("v", "cv", "dv", "fv"), "v")
-    met = rows.join(index.distances.toDF("cu", "cv", "hops"), ["cu", "cv"]).where("hops + du + dv <= k").select("qid")
-    edge = queries.where("k >= 1").join(index.graph.edges.toDF("u", "v"), ["u", "v"], "left_semi").select("qid")
-    same = queries.where("u = v and k >= 0").select("qid")
+    free = F.col("k").isNull()
+    met = rows.join(index.distances.toDF("cu", "cv", "hops"), ["cu", "cv"]).where(free | (F.col("hops") + F.col("du") + F.col("dv") <= F.col("k"))).select("qid")
+    edge = queries.where("k is null or k >= 1").join(index.graph.edges.toDF("u", "v"), ["u", "v"], "left_semi").select("qid")
+    same = queries.where("u = v and (k is null or k >= 0)").select("qid")
     hits = settled(met.union(edge).union(same).distinct())
-    # A miss is final where all ways from u and into v lead through the cover.
+    # A miss is final where all ways from u and into v lead through the cover, and k is no
+    # larger than the distances kept.
     sure = u.groupBy("vid").agg(F.min("final").alias("fu")), v.groupBy("vid").agg(F.min("final").alias("fv"))
-    open_ = queries.join(hits, "qid", "left_anti").join(sure[0].withColumnRenamed("vid", "u"), "u").join(sure[1].withColumnRenamed("vid", "v"), "v").where("not (fu and fv) and k > 0 and u != v").select("qid", "u", "v", "k")
-    open_ = settled(open_)
+    open_ = queries.join(hits, "qid", "left_anti").join(sure[0].withColumnRenamed("vid", "u"), "u").join(sure[1].withColumnRenamed("vid", "v"), "v")
+    undecided = ~(F.col("fu") & F.col("fv")) | free | (F.col("k") > index.k_max)
+    open_ = settled(open_.where(undecided & (free | (F.col("k") > 0)) & (F.col("u") != F.col("v"))).select("qid", "u", "v", "k"))
     found = _search(index.graph.edges, open_) if not is_empty(open_) else hits
-    out = _result(queries, hits.union(found.select("qid")))
-    if not explain:
-        return out
-    return out.join(open_.select("qid", F.lit(True).alias("o")), "qid", "left").select(*out.columns, F.coalesce("o", F.lit(False)).alias("fell_back"))
+    told = hits.union(found.select("qid")).distinct().select(F.col("qid").alias("nq"), F.lit(True).alias("hit"))
+    out = rows_of.join(told, "nq", "left").join(open_.select(F.col("qid").alias("nq"), F.lit(True).alias("o")), "nq", "left")
+    more = [F.coalesce("o", F.lit(False)).alias("fell_back")] if explain else []
+    return out.select("qid", "u", "v", "k", F.coalesce("hit", F.lit(False)).alias("reachable"), *more)
 
 
+@by_row
 def order_search_answer(index: HopIndex, queries: DataFrame) -> DataFrame:
     """The two orders refute what they can; the rest is searched without the tree."""
     labels = index.vertices.select("vid", "ord1", "ord2")
@@ -129,6 +154,7 @@ def order_search_answer(index: HopIndex, queries: DataFrame) -> DataFrame:
     return _result(queries, _search(index.edges, rest))
 
 
+@by_row
 def dag_interval_answer(index: HopIndex, queries: DataFrame) -> DataFrame:
     """For DAGs: post-order intervals of the breadth-first tree with levels, then the
     orders, then search."""
@@ -148,6 +174,7 @@ def dag_interval_answer(index: HopIndex, queries: DataFrame) -> DataFrame:
     return _result(queries, state.where("hit").select("qid").union(_search(index.edges, rest)))
 
 
+@by_row
 def hop_label_answer(g: Graph, queries: DataFrame, hubs: int = 16, k_max: int = 8) -> DataFrame:
     """Distances to and from the vertices of largest degree: a sum within k proves; the rest is searched."""
     top = settled(g.vertices.orderBy(F.desc(F.col("in_deg") + F.col("out_deg")), "vid").limit(hubs).select("vid"))
@@ -165,6 +192,7 @@ def interval_reach_answer(index: HopIndex, queries: DataFrame) -> DataFrame:
     return answer(free, index, cuts={"order"}, bounded_probe=False).select("qid", "u", "v", "k", "reachable")
 
 
+@by_row
 def condensed_reach(index: HopIndex, queries: DataFrame) -> DataFrame:
     """Reachability on the graph of components: distances are lost, so k is not used."""
     comp = index.vertices.select("vid", "comp")

@@ -9,6 +9,7 @@ A pair met in an earlier round had more hops left, so it is not asked again.
 from __future__ import annotations
 
 from functools import reduce
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -63,37 +64,55 @@ def expand(pairs: DataFrame, index: HopIndex, side: str = "adaptive") -> DataFra
     return ahead.union(back).withColumn("k", F.col("k") - 1)
 
 
+def numbered(queries: DataFrame) -> DataFrame:
+    """``queries`` with a number ``nq`` of each row: a qid may stand on several rows."""
+    return settled(queries.select("qid", "u", "v", "k").withColumn("nq", F.monotonically_increasing_id()))
+
+
 def answer(queries: DataFrame, index: HopIndex, cuts: frozenset | set = CUTS, probe: str = "sorted", side: str = "adaptive", dedupe: bool = True, bounded_probe: bool = True, trace: list | None = None, max_rounds: int = 10_000) -> DataFrame:
-    """(qid, u, v, k, reachable, decided_by, round). ``queries``: (qid, u, v, k), k null for
-    plain reachability. ``trace`` receives a dict of counts for each round."""
-    screened = settled(screen_trivial(queries, index))
+    """(qid, u, v, k, reachable, decided_by, round), a row for each row of ``queries``: (qid,
+    u, v, k), k null for plain reachability; rows may share a qid.
+
+    ``decided_by`` is the test that settled the query: unknown_vertex, trivial, tree (a hit),
+    or, where no pair was left, the test that stopped its last pair: order, level, gap (no
+    echo within reach), search (no hop left, or nothing new to ask). ``trace`` receives a
+    dict of pairs, hits and pairs stopped by each test for each round."""
+    rows = numbered(queries)
+    screened = settled(screen_trivial(rows.withColumnsRenamed({"qid": "id", "nq": "qid"}), index))
     won = [screened.where("answer").select("qid", "decided_by", F.lit(0).alias("round"))]
+    lost = []  # (qid, why, round) of stopped pairs: the last one names the reason
     pairs = settled(screened.where("answer is null").select("qid", "u", "v", "k"))
     seen, round_ = pairs.select("qid", "u", "v"), 0  # tables of settled rounds, united; cut short now and then
     only_tree = index.meta.get("echoes") == 0 and "gap" in cuts
     while not is_empty(pairs):
         known = attach(pairs, index)
-        dead = F.lit(False)
-        if "order" in cuts:
-            dead |= order_excludes(*(F.col(c) for c in ("ord1_u", "ord2_u", "ord1_v", "ord2_v")))
+        why = F.lit(None).cast("string")
         if "level" in cuts:
-            dead |= level_excludes(F.col("lvl_u"), F.col("lvl_v"), F.col("k"))
-        live = known.where(~dead)
-        if trace is not None:
-            live = settled(live)
+            why = F.when(level_excludes(F.col("lvl_u"), F.col("lvl_v"), F.col("k")), "level").otherwise(why)
+        if "order" in cuts:
+            why = F.when(order_excludes(*(F.col(c) for c in ("ord1_u", "ord2_u", "ord1_v", "ord2_v"))), "order").otherwise(why)
+        # One job attaches and judges; what follows reads its result.
+        judged = settled(known.withColumn("why", why))
+        live = judged.where("why is null")
         hit = tree_probe(live, index, probe, bounded_probe)
         # Arrived, or in one component with hops without bound: no search can be needed.
         here = live.where((F.col("u") == F.col("v")) | (F.col("k").isNull() & (F.col("comp_u") == F.col("comp_v")))).select("qid").distinct()
         hits = settled(hit.union(here).distinct())
         won.append(hits.select("qid", F.lit("tree").alias("decided_by"), F.lit(round_).alias("round")))
+        missed = live.join(hits, "qid", "left_anti")
+        stop = F.when(F.coalesce(F.col("k") <= 1, F.lit(False)), "search")
+        if "gap" in cuts:
+            stop = F.when(gap_excludes(F.col("echo_gap_u"), F.col("k")), "gap").otherwise(stop)
+        if only_tree:
+            stop = F.lit("gap")
+        ended = judged.where("why is not null").select("qid", "why").union(missed.select("qid", stop.alias("why")).where("why is not null"))
+        lost.append(ended.groupBy("qid").agg(F.max("why").alias("why")).withColumn("round", F.lit(round_)))
         if trace is not None:
-            trace.append({"round": round_, "pairs": pairs.count(), "alive": live.count(), "hits": hits.count()})
+            counts = {r.why: r["count"] for r in ended.groupBy("why").count().collect()}  # at most four rows
+            trace.append({"round": round_, "pairs": judged.count(), "hits": hits.count()} | {w: counts.get(w, 0) for w in ("order", "level", "gap", "search")})
         if only_tree:
             break
-        last = F.coalesce(F.col("k") <= 1, F.lit(False))
-        if "gap" in cuts:
-            last |= gap_excludes(F.col("echo_gap_u"), F.col("k"))
-        grown = expand(live.where(~last).join(hits, "qid", "left_anti"), index, side)
+        grown = expand(missed.where(stop.isNull()), index, side)
         if dedupe:
             grown = grown.dropDuplicates(["qid", "u", "v"]).join(seen, ["qid", "u", "v"], "left_anti")
         pairs = settled(grown)
@@ -103,9 +122,14 @@ def answer(queries: DataFrame, index: HopIndex, cuts: frozenset | set = CUTS, pr
         if dedupe:
             seen = seen.union(pairs.select("qid", "u", "v"))
         if round_ % 8 == 0:
-            seen, won = settled(seen), [settled(reduce(DataFrame.union, won))]
-    out = screened.select("qid", "u", "v", "k", F.col("decided_by").alias("why")).join(reduce(DataFrame.union, won), "qid", "left")
-    return out.select("qid", "u", "v", "k", F.col("decided_by").isNotNull().alias("reachable"), F.coalesce("decided_by", "why", F.lit("search")).alias("decided_by"), F.coalesce("round", F.lit(round_)).alias("round"))
+            seen, won, lost = settled(seen), [settled(reduce(DataFrame.union, won))], [settled(reduce(DataFrame.union, lost))]
+    out = rows.join(reduce(DataFrame.union, won).withColumnRenamed("qid", "nq"), "nq", "left").join(screened.select(F.col("qid").alias("nq"), F.col("decided_by").alias("screen")), "nq", "left")
+    if lost:
+        last = reduce(DataFrame.union, lost).groupBy(F.col("qid").alias("nq")).agg(F.max(F.struct("round", "why")).alias("end"))
+        out = out.join(last, "nq", "left")
+    else:
+        out = out.withColumn("end", F.lit(None).cast("struct<round:int,why:string>"))
+    return out.select("qid", "u", "v", "k", F.col("decided_by").isNotNull().alias("reachable"), F.coalesce("decided_by", "screen", "end.why", F.lit("search")).alias("decided_by"), F.coalesce("round", "end.round", F.lit(0)).alias("round"))
 
 
 def answer_in_waves(queries: DataFrame, index: HopIndex, waves: int, **how) -> DataFrame:
@@ -116,17 +140,38 @@ def answer_in_waves(queries: DataFrame, index: HopIndex, waves: int, **how) -> D
 
 
 def is_reachable(index: HopIndex, u: int, v: int, k: int | None) -> bool:
-    spark = index.vertices.sparkSession
-    one = spark.createDataFrame([(0, u, v, k)], "qid long, u long, v long, k int")
+    """One query. The labels of u and v are read with a filter on ``vid`` that reaches the
+    files; most queries are told by them and by v's occurrences alone, only the rest runs the
+    rounds."""
+    if u is None or v is None or (k is not None and k < 0):
+        return False
+    if u == v:
+        return True
+    ends = {r.vid: r for r in index.vertices.where(F.col("vid").isin(u, v)).collect()}  # two rows at most
+    if k == 0 or len(ends) < 2:
+        return False
+    a, b = ends[u], ends[v]
+    if a.ord1 > b.ord1 or a.ord2 > b.ord2 or (k is not None and b.lvl - a.lvl > k):
+        return False
+    if k is None and a.comp == b.comp:
+        return True
+    near = F.lit(True) if k is None else F.col("o.lvl") - a.lvl <= k
+    nodes = index.occurrences.where((F.col("vid") == v) & (F.col("tin_hi") > a.tin) & (F.col("tin_lo") < a.tout)).select(F.explode("occ").alias("o"))
+    if not is_empty(nodes.where((F.col("o.tin") > a.tin) & (F.col("o.tin") < a.tout) & near)):
+        return True
+    if a.echo_gap >= (2_147_483_647 if k is None else k) or k == 1:
+        return False
+    one = index.vertices.sparkSession.createDataFrame([(0, u, v, k)], "qid long, u long, v long, k int")
     return answer(one, index).first().reachable
 
 
-def within_hops(edges: DataFrame, sources: DataFrame, k: int, backward: bool = False) -> DataFrame:
-    """(src, dst, hops): everything at most k hops after (or before) each source (vid)."""
+def within_hops(edges: DataFrame, sources: DataFrame, k: int | None, backward: bool = False) -> DataFrame:
+    """(src, dst, hops): everything at most k hops after (or before) each source (vid);
+    k null: everything, however far."""
     a, b = ("dst", "src") if backward else ("src", "dst")
     front = settled(sources.select(F.col("vid").alias("s"), F.col("vid").alias("t"), F.lit(0).alias("hops")))
     seen = front
-    for hop in range(1, k + 1):
+    for hop in count(1) if k is None else range(1, k + 1):
         met = edges.select(F.col(a).alias("t"), F.col(b).alias("n")).join(front.select("s", "t"), "t").select("s", F.col("n").alias("t")).distinct()
         front = settled(met.join(seen, ["s", "t"], "left_anti").withColumn("hops", F.lit(hop)))
         if is_empty(front):

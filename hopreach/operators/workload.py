@@ -22,8 +22,9 @@ def fixed_k(spark: SparkSession, n: int, k: int | None, queries: int = 100) -> D
     return pairs(spark, n, queries).withColumn("k", F.lit(k).cast("int"))
 
 
-def distance_histogram(g: Graph, k_max: int = 64, sources: DataFrame | None = None) -> DataFrame:
-    """(hops, pairs): reachable pairs by distance, over all or the given sources (vid)."""
+def distance_histogram(g: Graph, k_max: int | None = None, sources: DataFrame | None = None) -> DataFrame:
+    """(hops, pairs): reachable pairs by distance (however far, or up to ``k_max``), over all or the
+    given sources (vid)."""
     reach = within_hops(g.edges, g.vertices.select("vid") if sources is None else sources, k_max)
     return reach.where("src != dst").groupBy("hops").agg(F.count("*").alias("pairs"))
 
