@@ -9,10 +9,6 @@ from pyspark.sql import functions as F
 from hopreach.operators.graph import Graph
 from hopreach.plans.rounds import in_one_task, is_empty, settled
 
-#: Edges up to which what is left is finished in one task (about 100 bytes each in memory):
-#: rounds over a remainder of this size cost more than they share out. 0: never.
-ONE_TASK = 500_000
-
 #: Trimming rounds before each colouring; what is left of long fringes waits for the next pass.
 TRIM_ROUNDS = 4
 
@@ -104,8 +100,9 @@ def _in_one_task(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     return in_one_task(rows.toDF("src", "dst"), run, "vid long, head long")
 
 
-def strong_components(g: Graph, trim: bool = True, one_task: int = ONE_TASK) -> DataFrame:
-    """(vid, comp) with comp the smallest member."""
+def strong_components(g: Graph, trim: bool = True, one_task: int = 0) -> DataFrame:
+    """(vid, comp) with comp the smallest member. With ``one_task`` a remainder of at most so
+    many edges and vertices (about 100 bytes each in memory) is finished in one task."""
     vertices, edges = g.vertices.select("vid"), g.edges
     done: list[DataFrame] = []
     while not is_empty(vertices):

@@ -44,9 +44,9 @@ def layered(dag: Graph) -> DataFrame:
     return settled(out)
 
 
-def two_orders(dag: Graph, one_task: int = SEQUENTIAL_LIMIT) -> DataFrame:
-    """(comp, layer, ord1, ord2). A DAG of at most ``one_task`` vertices and edges is
-    numbered by the stack construction in one task, a larger one layer by layer."""
+def two_orders(dag: Graph, one_task: int = 0) -> DataFrame:
+    """(comp, layer, ord1, ord2), found layer by layer. With ``one_task`` a DAG of at most so
+    many vertices and edges is numbered by the stack construction in one task."""
     if one_task and dag.edges.limit(one_task).count() + dag.vertices.limit(one_task).count() < one_task:
         return settled(_in_one_task(dag))
     keys = layered(dag)

@@ -60,7 +60,7 @@ def expand(pairs: DataFrame, index: HopIndex, side: str = "adaptive") -> DataFra
     """One hop: from u where its out-degree is not above v's in-degree, else back from v."""
     forward = {"forward": F.lit(True), "backward": F.lit(False), "adaptive": F.col("out_deg_u") <= F.col("in_deg_v")}[side]
     ahead = pairs.where(forward).join(index.edges.select(F.col("src").alias("u"), F.col("dst").alias("next")), "u").select("qid", F.col("next").alias("u"), "v", "k")
-    back = pairs.where(~forward).join(index.edges.select(F.col("dst").alias("v"), F.col("src").alias("next")), "v").select("qid", "u", F.col("next").alias("v"), "k")
+    back = pairs.where(~forward).join(index.edges_by_dst.select(F.col("dst").alias("v"), F.col("src").alias("next")), "v").select("qid", "u", F.col("next").alias("v"), "k")
     return ahead.union(back).withColumn("k", F.col("k") - 1)
 
 

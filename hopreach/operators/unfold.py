@@ -1,22 +1,19 @@
 """Unfolding a graph into a tree with one node per edge, and the labels of its nodes.
 
 A super-root (vid -1) points to one vertex of every source component. Breadth-first rounds
-give each vertex its level, its tree parent (smallest in-neighbour one level up) and its
-path of child ids from the root. Every other edge is an echo: a leaf that repeats its end
-vertex. Sizes, intervals and echo gaps need no further rounds: a node counts for each
-vertex on its path, and sorting all paths puts the nodes in preorder. For trees of very
-many levels, whose paths would be long, the same labels come level by level instead.
+give each vertex its level and its tree parent (smallest in-neighbour one level up). Every
+other edge is an echo: a leaf that repeats its end vertex. Sizes and echo gaps are summed
+up, and intervals down, by pointer doubling: the logarithm of the depth in rounds, and one
+row a node in each. Children of a hub are added up in range partitions, never in one task.
 """
 
 from __future__ import annotations
 
-from functools import reduce
-
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hopreach.operators.graph import Graph
-from hopreach.plans.rounds import is_empty, ranked, settled
+from hopreach.plans.rounds import is_empty, running_sum, settled
 
 ROOT = -1
 #: ``echo_gap`` where no echo lies below.
@@ -44,79 +41,82 @@ def sweep_roots(g: Graph, limit: int = 1000) -> DataFrame:
     raise ValueError(f"more than {limit} extra roots")
 
 
-def bfs(g: Graph, roots: DataFrame, paths: bool = True) -> DataFrame:
-    """(vid, lvl, parent, path): levels from the super-root, settled strictly round by round.
-    Without ``paths`` every path is empty."""
-    def on(path: F.Column, end: str) -> F.Column:
-        return F.concat(path, F.array(end)) if paths else path
-
-    none = F.array().cast("array<long>")
-    front = settled(roots.select("vid", F.lit(1).alias("lvl"), F.lit(ROOT).cast("long").alias("parent"), on(none, "vid").alias("path")))
+def bfs(g: Graph, roots: DataFrame) -> DataFrame:
+    """(vid, lvl, parent): levels from the super-root, settled strictly round by round."""
+    front = settled(roots.select("vid", F.lit(1).alias("lvl"), F.lit(ROOT).cast("long").alias("parent")))
     seen, level = front, 1
     while True:
         level += 1
-        met = g.edges.join(front.select(F.col("vid").alias("src"), "path"), "src").join(seen.select(F.col("vid").alias("dst")), "dst", "left_anti")
-        best = met.groupBy(F.col("dst").alias("vid")).agg(F.min(F.struct("src", "path")).alias("up"))
-        front = settled(best.select("vid", F.lit(level).alias("lvl"), F.col("up.src").alias("parent"), on(F.col("up.path"), "vid").alias("path")))
+        met = g.edges.join(front.select(F.col("vid").alias("src")), "src").join(seen.select(F.col("vid").alias("dst")), "dst", "left_anti")
+        front = settled(met.groupBy(F.col("dst").alias("vid")).agg(F.min("src").alias("parent")).select("vid", F.lit(level).alias("lvl"), "parent"))
         if is_empty(front):
             return seen
-        seen = settled(seen.union(front))
+        seen = seen.union(front)
+        if level % 8 == 0:
+            seen = settled(seen)
 
 
 def unfold(g: Graph, roots: DataFrame, levels: DataFrame) -> DataFrame:
-    """(parent, vid, is_echo, lvl, path): every node but the root."""
-    primary = levels.select("parent", "vid", F.lit(False).alias("is_echo"), "lvl", "path")
-    above = levels.select(F.col("vid").alias("src"), (F.col("lvl") + 1).alias("lvl"), "path")
+    """(parent, vid, is_echo, lvl): every node but the root."""
+    primary = levels.select("parent", "vid", F.lit(False).alias("is_echo"), "lvl")
+    above = levels.select(F.col("vid").alias("src"), (F.col("lvl") + 1).alias("lvl"))
     own = levels.select(F.col("vid").alias("dst"), F.col("parent").alias("own"))
     other = g.edges.join(above, "src").join(own, "dst").where("src != own")
-    echoes = other.select(F.col("src").alias("parent"), F.col("dst").alias("vid"), F.lit(True).alias("is_echo"), "lvl", F.concat("path", F.array("dst")).alias("path"))
+    echoes = other.select(F.col("src").alias("parent"), F.col("dst").alias("vid"), F.lit(True).alias("is_echo"), "lvl")
     return settled(primary.union(echoes))
 
 
+def _doubled(up: DataFrame) -> DataFrame | None:
+    """(vid, anc): pointers twice as long, without those that leave the tree; None at the end."""
+    far = settled(up.join(up.toDF("anc", "top"), "anc").select("vid", F.col("top").alias("anc")))
+    return None if is_empty(far) else far
+
+
+def subtree_sums(tree: DataFrame) -> DataFrame:
+    """(vid, size, echo_gap) of the primaries: nodes below and hops to the nearest echo.
+
+    What is known of a vertex covers its subtree to a depth of 1, 2, 4, ...: each round adds
+    what its descendants at exactly that depth know."""
+    echoes = tree.where("is_echo").groupBy(F.col("parent").alias("vid")).agg(F.count("*").alias("e"))
+    real = tree.where("not is_echo").select("vid", "parent")
+    state = settled(real.join(echoes, "vid", "left").select("vid", (F.coalesce("e", F.lit(0)) + 1).alias("size"), F.when(F.col("e") > 0, 1).otherwise(NO_GAP).alias("echo_gap")))
+    up, step = settled(real.where(F.col("parent") != ROOT).select("vid", F.col("parent").alias("anc"))), 1
+    if is_empty(up):
+        return state
+    while up is not None:
+        told = up.join(state, "vid").groupBy(F.col("anc").alias("vid")).agg(F.sum("size").alias("more"), F.min("echo_gap").alias("g"))
+        nearer = F.when(F.col("g") < NO_GAP, F.least("echo_gap", F.col("g") + step)).otherwise(F.col("echo_gap"))
+        state = settled(state.join(told, "vid", "left").select("vid", (F.col("size") + F.coalesce("more", F.lit(0))).alias("size"), nearer.cast("int").alias("echo_gap")))
+        up, step = _doubled(up), step * 2
+    return state
+
+
+def path_sums(steps: DataFrame) -> DataFrame:
+    """(vid, total) of ``steps`` (vid, parent, step) summed from the root down to each vertex."""
+    state = settled(steps.select("vid", F.col("step").alias("total")))
+    up = settled(steps.where(F.col("parent") != ROOT).select("vid", F.col("parent").alias("anc")))
+    if is_empty(up):
+        return state
+    while up is not None:
+        above = up.join(state.toDF("anc", "more"), "anc").select("vid", "more")
+        state = settled(state.join(above, "vid", "left").select("vid", (F.col("total") + F.coalesce("more", F.lit(0))).alias("total")))
+        up = _doubled(up)
+    return state
+
+
 def labelled(tree: DataFrame) -> DataFrame:
     """The nodes with tin, tout (null on echoes), size and echo_gap (primaries)."""
-    # One row for each vertex above a node (itself included if primary): shallow graphs keep this small.
-    above = tree.select("is_echo", "lvl", F.posexplode(F.when(F.col("is_echo"), F.slice("path", 1, F.size("path") - 1)).otherwise(F.col("path"))).alias("at", "vid"))
-    gap = F.when(F.col("is_echo"), F.col("lvl") - F.col("at") - 1)
-    sums = above.groupBy("vid").agg(F.count("*").alias("size"), F.coalesce(F.min(gap), F.lit(NO_GAP)).cast("int").alias("echo_gap"))
-    placed = ranked(tree, "path", name="nth").withColumn("tin", 2 * (F.col("nth") + 1) - F.col("lvl"))
-    joined = placed.join(sums, "vid", "left")
-    real = ~F.col("is_echo")
-    return settled(joined.select("parent", "vid", "is_echo", "lvl", "tin", F.when(real, F.col("tin") + 2 * F.col("size") - 1).alias("tout"), F.when(real, F.col("size")).alias("size"), F.when(real, F.col("echo_gap")).alias("echo_gap")))
-
-
-def labelled_by_levels(tree: DataFrame) -> DataFrame:
-    """The labels of :func:`labelled` without paths: sizes and gaps from the deepest level up,
-    intervals from the root down. Two aggregates or joins for each level."""
-    own = tree.select("parent", "vid", "is_echo", "lvl")
-    deepest = own.agg(F.coalesce(F.max("lvl"), F.lit(0))).first()[0]
-    below, sizes = None, []  # of the primaries of the level under way
-    for level in range(deepest, 0, -1):
-        here = own.where(F.col("lvl") == level)
-        if below is None:
-            counted = here.select("parent", "vid", "is_echo", F.lit(1).cast("long").alias("size"), F.lit(NO_GAP).alias("echo_gap"))
-        else:
-            counted = here.join(below, "vid", "left").select("parent", "vid", "is_echo", F.when(F.col("is_echo"), 1).otherwise(F.coalesce("size", F.lit(1))).cast("long").alias("size"), F.coalesce("echo_gap", F.lit(NO_GAP)).alias("echo_gap"))
-        counted = settled(counted)
-        sizes.append(counted)
-        gap = F.when(F.col("is_echo"), 1).when(F.col("echo_gap") < NO_GAP, F.col("echo_gap") + 1).otherwise(NO_GAP)
-        below = counted.groupBy(F.col("parent").alias("vid")).agg((F.sum("size") + 1).alias("size"), F.min(gap).cast("int").alias("echo_gap"))
-    if not sizes:
-        return labelled(tree)
-    # Earlier siblings shift a node: twice the sum of their sizes.
-    earlier = Window.partitionBy("parent").orderBy("vid").rowsBetween(Window.unboundedPreceding, -1)
-    shifted = settled(reduce(DataFrame.union, sizes).withColumn("shift", 1 + 2 * F.coalesce(F.sum("size").over(earlier), F.lit(0))).join(own.select("parent", "vid", "lvl"), ["parent", "vid"]))
-    above, out = None, []
-    for level in range(1, deepest + 1):
-        here = shifted.where(F.col("lvl") == level)
-        here = here.withColumn("tin", F.col("shift")) if above is None else here.join(above, "parent").withColumn("tin", F.col("base") + F.col("shift")).drop("base")
-        here = settled(here)
-        out.append(here)
-        above = here.where("not is_echo").select(F.col("vid").alias("parent"), F.col("tin").alias("base"))
     real = ~F.col("is_echo")
-    columns = ["parent", "vid", "is_echo", "lvl", "tin", "size", "echo_gap"]
-    every = reduce(DataFrame.union, [x.select(*columns) for x in out])
-    return settled(every.select("parent", "vid", "is_echo", "lvl", "tin", F.when(real, F.col("tin") + 2 * F.col("size") - 1).alias("tout"), F.when(real, F.col("size")).alias("size"), F.when(real, F.col("echo_gap")).alias("echo_gap")))
+    sums = subtree_sums(tree)
+    sized = tree.select("parent", "vid", "is_echo", "lvl").join(sums, "vid", "left").select("parent", "vid", "is_echo", "lvl", F.when(real, F.col("size")).otherwise(1).alias("size"), F.when(real, F.col("echo_gap")).alias("echo_gap"))
+    # Earlier siblings shift a node by twice the sum of their sizes.
+    summed = settled(running_sum(sized, "size", "parent", "vid"))
+    first = summed.groupBy("parent").agg(F.min("before").alias("first"))
+    shifted = settled(summed.join(first, "parent").withColumn("shift", 1 + 2 * (F.col("before") - F.col("first"))).drop("before", "first"))
+    begun = path_sums(shifted.where("not is_echo").select("vid", "parent", F.col("shift").alias("step")))
+    base = begun.select(F.col("vid").alias("parent"), F.col("total").alias("base"))
+    placed = shifted.join(base, "parent", "left").withColumn("tin", F.coalesce("base", F.lit(0)) + F.col("shift"))
+    return settled(placed.select("parent", "vid", "is_echo", "lvl", "tin", F.when(real, F.col("tin") + 2 * F.col("size") - 1).alias("tout"), F.when(real, F.col("size")).alias("size"), "echo_gap"))
 
 
 def interval_crossings(labels: DataFrame) -> DataFrame:

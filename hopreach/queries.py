@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hopreach import oracles as o
-from hopreach.operators import baselines, metrics, orders, query, unfold, workload
+from hopreach.operators import baselines, components, metrics, orders, query, unfold, workload
 from hopreach.operators.graph import Graph, encode_vertices, graph_stats
 from hopreach.operators.index import HopIndex, build_index
 from hopreach.plans.rounds import settled
@@ -67,6 +67,8 @@ for _g in ("g7", "g10e", "g11"):
 for _g in ("g1", "g2", "g7", "g9"):
     _add(f"components_{_g}", lambda s, d, g=_g: index_of(s, d, g).vertices.select("vid", "comp"), o.sql(_g, o.CLOSURE, o.COMP, select="SELECT vid, comp FROM comp"))
     _add(f"condensed_edges_{_g}", lambda s, d, g=_g: index_of(s, d, g).dag.edges, o.sql(_g, o.CLOSURE, o.COMP, select="SELECT DISTINCT a.comp AS src, b.comp AS dst FROM e JOIN comp a ON a.vid = e.src JOIN comp b ON b.vid = e.dst WHERE a.comp <> b.comp"))
+_add("components_one_task_g1", lambda s, d: components.strong_components(build(s, d, "g1"), one_task=500_000), o.sql("g1", o.CLOSURE, o.COMP, select="SELECT vid, comp FROM comp"))
+_add("components_untrimmed_g7", lambda s, d: components.strong_components(build(s, d, "g7"), trim=False), o.sql("g7", o.CLOSURE, o.COMP, select="SELECT vid, comp FROM comp"))
 _add("component_sizes", lambda s, d: index_of(s, d, "g1").vertices.groupBy("comp").agg(F.count("*").alias("n")), o.sql("g1", o.CLOSURE, o.COMP, select="SELECT comp, count(*) AS n FROM comp GROUP BY comp"))
 
 
@@ -80,6 +82,10 @@ for _g in ("g5", "g9"):
         lambda s, d, g=_g: orders.layered(index_of(s, d, g).dag).select("comp", "layer"),
         o.sql(_g, "deep(vid, layer) AS (SELECT vid, 0 FROM v WHERE vid NOT IN (SELECT dst FROM e) UNION SELECT e.dst, deep.layer + 1 FROM deep JOIN e ON e.src = deep.vid)", select="SELECT vid AS comp, max(layer)::INTEGER AS layer FROM deep GROUP BY vid"),
     )
+_DEEP = "deep(vid, layer) AS (SELECT vid, 0 FROM v WHERE vid NOT IN (SELECT dst FROM e) UNION SELECT e.dst, deep.layer + 1 FROM deep JOIN e ON e.src = deep.vid), layers AS MATERIALIZED (SELECT vid, max(layer) AS layer FROM deep GROUP BY vid)"
+for _g in ("g5", "g9"):
+    _add(f"first_order_{_g}", lambda s, d, g=_g: index_of(s, d, g).vertices.select("comp", "ord1"), o.sql(_g, _DEEP, select="SELECT vid AS comp, row_number() OVER (ORDER BY layer, vid) - 1 AS ord1 FROM layers"))
+_add("second_order_g9", lambda s, d: index_of(s, d, "g9").vertices.select("comp", "ord2"), o.sql("g9", _DEEP, "ways(vid, path) AS (SELECT vid, [[0, -vid]] FROM layers WHERE layer = 0 UNION ALL SELECT e.dst, list_append(w.path, [-l.layer, -e.dst]) FROM ways w JOIN e ON e.src = w.vid JOIN layers l ON l.vid = e.dst)", select="SELECT vid AS comp, row_number() OVER (ORDER BY max(path)) - 1 AS ord2 FROM ways GROUP BY vid"))
 for _g in ("g1", "g2", "g5", "g9"):
     _add(f"order_violations_{_g}", lambda s, d, g=_g: orders.order_violations(index_of(s, d, g).dag, _orders(index_of(s, d, g))), "SELECT 0::BIGINT AS violations")
 
@@ -130,7 +136,7 @@ def _fixed(s: SparkSession, d: str, g: str, k: int | None, **how) -> DataFrame:
     return _plain(query.answer(workload.fixed_k(s, _n(s, d, g), k), index_of(s, d, g), **how))
 
 
-for _g in ("g1", "g2", "g4", "g5", "g6", "g7", "g8", "g9", "g10e", "g11"):
+for _g in ("g1", "g2", "g3", "g4", "g5", "g6", "g7", "g8", "g9", "g10", "g10e", "g11"):
     for _k in (2, 4, 8):
         _add(f"fixed_k{_k}_{_g}", partial(_fixed, g=_g, k=_k), o.answers(_g, _k))
 for _g in ("g1", "g2", "g5", "g9"):
@@ -212,14 +218,15 @@ away(u, t, hops) AS (SELECT DISTINCT u, u, 0 FROM pick UNION SELECT away.u, e.ds
 nearest AS (SELECT u, t, min(hops) AS hops FROM away GROUP BY u, t),
 chosen AS MATERIALIZED (SELECT * FROM (SELECT g, pick.u, t AS v, hops, row_number() OVER (PARTITION BY g ORDER BY (hops * 7 + g) % 5, (t * 31 + g) % 1009, t) AS nth FROM pick JOIN nearest ON nearest.u = pick.u WHERE t <> pick.u) WHERE nth = 1),
 q AS MATERIALIZED (SELECT g * 4 AS qid, u, v, hops - 1 AS k FROM chosen UNION ALL SELECT g * 4 + 1, u, v, hops FROM chosen UNION ALL SELECT g * 4 + 2, u, v, hops + 2 FROM chosen UNION ALL SELECT g * 4 + 3, v, u, hops FROM chosen)"""
-for _g in ("g1", "g2", "g4", "g5", "g6", "g7", "g8", "g9", "g10e", "g11"):
+for _g in ("g1", "g2", "g3", "g4", "g5", "g6", "g7", "g8", "g9", "g10", "g10e", "g11"):
     _add(f"boundary_{_g}", lambda s, d, g=_g: _plain(query.answer(boundary(s, d, g), index_of(s, d, g))), o.sql(_g, _BOUNDARY, o.SEARCH, select=o.ANSWER))
 
 _add("within_hops_k3", lambda s, d: query.within_hops(build(s, d, "g1").edges, build(s, d, "g1").vertices.where("vid % 97 = 0").select("vid"), 3).where("src != dst or hops > 0"), o.within("g1", 3))
 # The SQL of within_hops_k3 takes every 97th vertex; this is the same over all of them.
 _add("within_hops_k3_all", lambda s, d: query.within_hops(build(s, d, "g1").edges, build(s, d, "g1").vertices.select("vid"), 3).where("src != dst or hops > 0"))
+_add("reached_by_k3", lambda s, d: query.within_hops(build(s, d, "g7").edges, build(s, d, "g7").vertices.select("vid"), 3, backward=True).where("src != dst"), o.sql("g7", "far(s, t, hops) AS (SELECT vid, vid, 0 FROM v UNION SELECT far.s, e.dst, far.hops + 1 FROM far JOIN e ON e.src = far.t WHERE far.hops < 3)", select="SELECT s AS src, t AS dst, min(hops)::INTEGER AS hops FROM far GROUP BY s, t HAVING min(hops) > 0"))
 for _g in ("g7", "g10e"):
-    _add(f"hop_matrix_{_g}", lambda s, d, g=_g: query.within_hops(build(s, d, g).edges, build(s, d, g).vertices.select("vid"), 64).where("src != dst"), o.sql(_g, o.DISTANCES, select="SELECT s AS src, t AS dst, hops::INTEGER AS hops FROM dist"))
+    _add(f"hop_matrix_{_g}", lambda s, d, g=_g: query.within_hops(build(s, d, g).edges, build(s, d, g).vertices.select("vid"), None).where("src != dst"), o.sql(_g, o.DISTANCES, select="SELECT s AS src, t AS dst, hops::INTEGER AS hops FROM dist"))
 
 # Soundness of each test alone: what it decides, it decides rightly.
 
@@ -267,6 +274,14 @@ def _cover(s: SparkSession, d: str, g: str, share: int, k: int) -> baselines.Cov
     return _covers[key]
 
 
+def _beyond(s: SparkSession, d: str) -> DataFrame:
+    """A full cover with distances to 2 hops, asked with k = 4 and without a bound."""
+    n = _n(s, d, "g7")
+    rows = workload.fixed_k(s, n, 4).withColumn("k", F.when(F.col("qid") % 2 == 0, F.col("k")))
+    return _plain(baselines.cover_answer(baselines.build_cover_index(build(s, d, "g7"), 2), rows))
+
+
+_add("cover_beyond_kmax", _beyond, o.sql("g7", o.uniform("(CASE WHEN g % 2 = 0 THEN 4 ELSE 1000000 END)"), o.FREE_SEARCH.replace("met(", "free(").replace("met.", "free.").replace("FROM met", "FROM free"), o.SEARCH.replace("FROM q WHERE k >= 0", "FROM q WHERE k = 4"), select="SELECT q.qid, q.u, q.v, CASE WHEN q.k = 4 THEN 4 END::INTEGER AS k, CASE WHEN q.k = 4 THEN EXISTS (SELECT 1 FROM met WHERE met.qid = q.qid AND met.t = q.v) ELSE EXISTS (SELECT 1 FROM free WHERE free.qid = q.qid AND free.t = q.v) END AS reachable FROM q"))
 _add("cover_budget_small", _on("g1", 4, lambda s, d, q: baselines.cover_answer(_cover(s, d, "g1", 20, 4), q)), o.answers("g1", 4))
 _add("cover_budget_large", _on("g1", 4, lambda s, d, q: baselines.cover_answer(_cover(s, d, "g1", 2, 4), q)), o.answers("g1", 4))
 for _g in ("g1", "g7"):
@@ -303,10 +318,14 @@ def workload_answers(s: SparkSession, d: str, g: str = "g1") -> DataFrame:
 def _cut_profile(s: SparkSession, d: str) -> DataFrame:
     trace: list[dict] = []
     query.answer(workload.fixed_k(s, _n(s, d, "g1"), 4), index_of(s, d, "g1"), trace=trace)
-    return s.createDataFrame([(t["round"], t["pairs"], t["alive"], t["hits"]) for t in trace], "round int, pairs long, alive long, hits long")
+    names = ("round", "pairs", "hits", "order", "level", "gap", "search")
+    return s.createDataFrame([tuple(t[c] for c in names) for t in trace], "round int, pairs long, hits long, `order` long, level long, gap long, search long")
 
 
 _add("cut_profile", _cut_profile)
+_add("decided_by_totals", lambda s, d: query.answer(workload.fixed_k(s, _n(s, d, "g1"), 4), index_of(s, d, "g1")).agg(F.count("*").alias("queries"), F.count_if(F.col("decided_by") == "tree").alias("by_tree"), F.count_if(F.col("decided_by").isin("order", "level", "gap", "search")).alias("refuted")), o.sql("g1", o.uniform("4"), o.SEARCH, select=f"SELECT count(*) AS queries, count(*) FILTER (reachable AND u <> v) AS by_tree, count(*) FILTER (NOT reachable) AS refuted FROM ({o.ANSWER})"))
+for _g in ("g1", "g7", "g9"):
+    _add(f"index_summary_{_g}", lambda s, d, g=_g: s.createDataFrame([(k, v) for k, v in index_of(s, d, g).meta.items() if k != "chunk"], "metric string, value long"), o.sql(_g, o.CLOSURE, o.COMP, o.SOURCES, select="SELECT unnest(['vertices', 'edges', 'roots', 'echoes', 'components']) AS metric, unnest([n, m, r, m + r - n, c])::BIGINT AS value FROM (SELECT (SELECT count(*) FROM v) AS n, (SELECT count(*) FROM e) AS m, (SELECT count(*) FROM roots) AS r, (SELECT count(DISTINCT comp) FROM comp) AS c)"))
 _add("fallback_ratio", lambda s, d: baselines.cover_answer(_cover(s, d, "g1", 10, 4), workload.fixed_k(s, _n(s, d, "g1"), 4), explain=True).agg(F.sum(F.col("fell_back").cast("long")).alias("fell_back"), F.count("*").alias("queries")))
 
 

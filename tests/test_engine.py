@@ -157,13 +157,64 @@ def test_edge_cases(spark, tmp_path):
     assert occurrence_lists(again.tree, 64).count() == ix.occurrences.count()
 
 
-def test_labels_by_levels_equal_labels_by_paths(spark):
+def walked(tree):
+    """(parent, vid) -> tin, tout, size, gap by a walk without rounds."""
+    below = {}
+    for r in sorted(tree, key=lambda r: r.vid):
+        below.setdefault(r.parent, []).append(r)
+    out, clock = {}, 1
+
+    def visit(r):
+        nonlocal clock
+        tin, size, gap = clock, 1, 2_147_483_647
+        clock += 1
+        for c in [] if r.is_echo else below.get(r.vid, []):
+            s, g = visit(c)
+            size, gap = size + s, min(gap, 1 if c.is_echo else g + 1 if g < 2_147_483_647 else g)
+        out[r.parent, r.vid] = (tin, None, None, None) if r.is_echo else (tin, clock, size, gap)
+        clock += 1
+        return size, gap
+
+    for r in below.get(-1, []):
+        visit(r)
+    return out
+
+
+def test_labels_by_doubling_equal_a_walk(spark):
     rng = random.Random(13)
-    edges = {(a, b) for a, b in ((rng.randrange(50), rng.randrange(50)) for _ in range(110)) if a != b}
-    g = graph(spark, edges)
-    paths, levels = build_index(g), build_index(g, labels="levels")
-    columns = ["parent", "vid", "is_echo", "lvl", "tin", "tout", "size", "echo_gap"]
-    assert sorted(map(str, paths.tree.select(columns).collect())) == sorted(map(str, levels.tree.select(columns).collect()))
+    some = {(a, b) for a, b in ((rng.randrange(50), rng.randrange(50)) for _ in range(110)) if a != b}
+    deep = {(i, i + 1) for i in range(100, 117)} | {(117, 100)}
+    star = {(1000, 1001 + i) for i in range(10_000)}
+    ix = build_index(graph(spark, some | deep | star))
+    rows = ix.tree.collect()
+    assert {(r.parent, r.vid): (r.tin, r.tout, r.size, r.echo_gap) for r in rows} == walked(rows)
+
+
+def test_repeated_qids_are_rows_of_their_own(spark):
+    g = graph(spark, [(0, 1), (1, 2), (3, 4)])
+    rows = spark.createDataFrame([(1, 0, 2, 2), (1, 3, 0, 2)], "qid long, u long, v long, k int")
+    for out in (query.answer(rows, build_index(g)), baselines.bfs_answer(g, rows), baselines.cover_answer(baselines.build_cover_index(g, 2), rows)):
+        assert sorted((r.qid, r.u, r.reachable) for r in out.collect()) == [(1, 0, True), (1, 3, False)]
+
+
+def test_cover_beyond_its_distances(spark):
+    g = graph(spark, [(i, i + 1) for i in range(10)])
+    asked = [(0, 6, 8), (0, 3, None), (6, 0, 8), (0, 6, 5), (0, 0, None), (2, 4, 2)]
+    for budget in (None, 20, 3):
+        out = baselines.cover_answer(baselines.build_cover_index(g, 2, budget), queries(spark, asked))
+        assert answered(out) == {0: True, 1: True, 2: False, 3: False, 4: True, 5: True}
+
+
+def test_index_tables_stay_where_they_are(spark, example):
+    pairs = spark.createDataFrame([(0, 1, 2, 3)], "qid long, u long, v long, k int")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for df in (query.attach(pairs, example), query.expand(query.attach(pairs, example), example)):
+            plan = df._jdf.queryExecution().executedPlan().toString().split("InMemoryRelation")[0].splitlines()
+            scans = [i for i, x in enumerate(plan) if "InMemoryTableScan" in x]
+            assert scans and not any("Exchange" in plan[i - 1] for i in scans)
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
 
 
 def test_waves_and_edge_lists(spark, example, tmp_path):
