@@ -23,7 +23,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hopreach.llm.common import Words, in_arrow, map_arrow, materialize, passes, per_text, utf8
+from hopreach.llm.common import Words, column, in_arrow, map_arrow, materialize, passes, per_text, utf8
 
 WINDOW = 10
 
@@ -281,21 +281,24 @@ def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW,
     """The rows of ``docs`` no benchmark window occurs in, with all their columns."""
     index = _index(docs, benchmark, window, broadcast_bytes)
     if index is None:
-        keyed = docs.withColumn("__key", F.xxhash64("text"))
-        flagged = find_hits(docs.select(F.xxhash64("text").alias("doc_id"), "text"), benchmark, window, broadcast_bytes).where("n_hit > 0").select(F.col("doc_id").alias("__key")).distinct()
-        return keyed.join(flagged, "__key", "left_anti").drop("__key")
+        keyed = docs.select(F.struct(*(column(docs, c) for c in docs.columns)).alias("row"), F.xxhash64("text").alias("key"))
+        flagged = find_hits(docs.select(F.xxhash64("text").alias("doc_id"), "text"), benchmark, window, broadcast_bytes).where("n_hit > 0").select(F.col("doc_id").alias("key")).distinct()
+        return keyed.join(flagged, "key", "left_anti").select("row.*")
     if not index.windows:
         return docs
     shared = docs.sparkSession.sparkContext.broadcast(index)
+    # Plain names on the way: mapInArrow looks its columns up by name, dots and all.
+    plain = docs.toDF(*(f"c{i}" for i in range(len(docs.columns))))
+    text = f"c{docs.columns.index('text')}"
 
     def work(batches):
         index = shared.value
         for batch in batches:
-            for run in passes(batch):
-                words = _words(run.column("text"))
+            for run in passes(batch, text):
+                words = _words(run.column(text))
                 _, start = index.occurrences(index.numbers(words), words.first)
                 clean = np.ones(run.num_rows, bool)
                 clean[np.searchsorted(words.first, start, side="right") - 1] = False
                 yield run.filter(pa.array(clean))
 
-    return in_arrow(docs, work, docs.schema)
+    return in_arrow(plain, work, plain.schema).toDF(*docs.columns)

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hopreach.llm.common import map_arrow, materialize, release
+from hopreach.llm.common import column, map_arrow, materialize, release
 
 SHINGLE_WORDS = 4
 SEED = 42
@@ -178,12 +178,13 @@ def near_duplicates(docs: DataFrame, dense: int = DENSE) -> DataFrame:
 def keep_one(docs: DataFrame, dense: int = DENSE) -> DataFrame:
     """One row of each class, with all columns: the one of smallest doc_id (null last),
     then smallest hash of its text; of rows equal in both, any one."""
-    key = {"__ord": F.coalesce(F.col("doc_id").cast("long"), F.lit(9_223_372_036_854_775_807)), "__text_key": F.xxhash64(F.col("text").cast("string"))}
-    rows = materialize(_classified(docs, dense).select("root", key["__ord"].alias("__ord"), F.col("text_key").alias("__text_key")))
-    chosen = rows.groupBy("root").agg(F.min(F.struct("__ord", "__text_key")).alias("r")).select("r.*")
-    kept = docs.withColumns(key).join(chosen, ["__ord", "__text_key"], "left_semi")
-    repeated = rows.groupBy("__ord", "__text_key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    # Rows travel as one column: no name of theirs can meet the two keys beside it.
+    whole = docs.select(F.struct(*(column(docs, c) for c in docs.columns)).alias("row"), F.coalesce(column(docs, "doc_id").cast("long"), F.lit(9_223_372_036_854_775_807)).alias("ord"), F.xxhash64(column(docs, "text").cast("string")).alias("text_key"))
+    rows = materialize(_classified(docs, dense).select("root", F.coalesce("doc_id", F.lit(9_223_372_036_854_775_807)).alias("ord"), "text_key"))
+    chosen = rows.groupBy("root").agg(F.min(F.struct("ord", "text_key")).alias("r")).select("r.*")
+    kept = whole.join(chosen, ["ord", "text_key"], "left_semi")
+    repeated = rows.groupBy("ord", "text_key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
     if repeated.limit(1).count():
-        once = kept.join(repeated, ["__ord", "__text_key"], "left_semi").dropDuplicates(["__ord", "__text_key"])
-        kept = kept.join(repeated, ["__ord", "__text_key"], "left_anti").unionByName(once)
-    return kept.select(*docs.columns)
+        once = kept.join(repeated, ["ord", "text_key"], "left_semi").dropDuplicates(["ord", "text_key"])
+        kept = kept.join(repeated, ["ord", "text_key"], "left_anti").unionByName(once)
+    return kept.select("row.*")

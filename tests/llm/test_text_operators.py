@@ -233,6 +233,20 @@ def test_keep_one(make_docs):
     assert kept == [-1, 1, 2, 8]
 
 
+def test_names_of_columns_never_clash(spark, make_docs):
+    names = ["ord", "text_key", "__ord", "__text_key", "row", "key", "__key", "root", "fp", "a.b"]
+    docs = make_docs(["one two three four five", "one two three four five", None], [3, 1, 2]).withColumns({c: F.lit(c) for c in names})
+    kept = simhash.keep_one(docs)
+    assert kept.columns == docs.columns and sorted(r.doc_id for r in kept.collect()) == [1, 2]
+    assert all(r[c] == c for r in kept.collect() for c in names)
+    bench = spark.createDataFrame([(7, "two three four")], "item_id long, text string")
+    for limit in (decontaminate.BROADCAST_BYTES, 0):
+        clean = decontaminate.clean_documents(docs, bench, broadcast_bytes=limit)
+        assert clean.columns == docs.columns and [r.doc_id for r in clean.collect()] == [2]
+        assert decontaminate.clean_documents(docs.limit(0), bench, broadcast_bytes=limit).count() == 0
+    assert simhash.keep_one(docs.limit(0)).count() == 0 and simhash.near_duplicates(docs.limit(0)).count() == 0
+
+
 # 5. language
 
 
