@@ -7,8 +7,9 @@ the whole corpus, is its rarest shingle. Documents are probed with those rarest
 only; a candidate must fit between the ends of the document (length and positional
 bounds) and is then compared word by word.
 
-Two physical forms give the same rows: the index of windows goes to every task while the
-benchmark is at most ``broadcast_bytes`` long, else windows are joined in a shuffle.
+The same steps run in two physical forms that give the same rows: the index of windows
+goes to every task while the benchmark is at most ``broadcast_bytes`` long, else rarest
+shingles of windows and shingles of documents are joined in a shuffle.
 
 Defined cases: null or wordless texts have no words and no hits; a null item_id marks
 words but is not listed; equal items are listed under each of their ids; repeated
@@ -20,6 +21,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,6 +32,11 @@ WINDOW = 10
 #: Benchmark text bytes up to which the window index is sent to every task.
 BROADCAST_BYTES = 32 << 20
 
+#: Log of the bits in the filter of benchmark shingles that goes to every task (4 MB).
+FILTER_BITS = 25
+_SHIFTS = (0, 19, 38)
+_MIX = np.uint64(0x9E3779B97F4A7C15)
+
 #: Digits, letters and every byte of a non-ASCII character make words.
 _WORD = np.zeros(256, bool)
 _WORD[0x30:0x3A] = _WORD[0x61:0x7B] = _WORD[0x41:0x5B] = True
@@ -220,42 +227,128 @@ def find_hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, broad
     return map_arrow(docs, make, RESULT)
 
 
-def _positions(docs: DataFrame, lengths: list[int], keep: str) -> DataFrame:
-    """Windows of the given lengths: (``keep``, first word, length, content)."""
+def _keys(words: Words, single: bool) -> tuple[np.ndarray, np.ndarray]:
+    """(word position, key) of every shingle of two neighbouring words of one text, and with
+    ``single`` of every word alone. Keys are hashes: what they bring together is verified."""
+    codes, distinct = words.encoded()
+    own = np.array([xxhash.xxh64_intdigest(w) for w in distinct.to_pylist()], np.uint64)[codes]
+    at = np.arange(max(len(own) - 1, 0))
+    ends = words.first[1:-1] - 1
+    inside = np.ones(len(at), bool)
+    inside[ends[(ends >= 0) & (ends < len(at))]] = False
+    at = at[inside]
+    keys = (own[at] * _MIX) ^ own[at + 1] if len(at) else np.zeros(0, np.uint64)
+    if single:
+        at, keys = np.concatenate([at, np.arange(len(own))]), np.concatenate([keys, own * _MIX])
+    return at, keys.view(np.int64)
+
+
+def _probes(key):
+    """The bits of a key in a filter; ``key`` is a numpy array or a column."""
+    if isinstance(key, np.ndarray):
+        return [((key.view(np.uint64) >> np.uint64(shift)) & np.uint64((1 << FILTER_BITS) - 1)).astype(np.int64) for shift in _SHIFTS]
+    return [F.shiftrightunsigned(key, shift).bitwiseAND(F.lit((1 << FILTER_BITS) - 1)) for shift in _SHIFTS]
+
+
+def _filter(keys: DataFrame) -> np.ndarray:
+    """A bit filter of the column ``key``: ``2 ** FILTER_BITS`` bits whatever the number of keys."""
+    bits = keys.select(F.explode(F.array(*_probes(F.col("key")))).alias("bit"))
+    rows = bits.groupBy(F.shiftright("bit", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(bit & 63 as int))")).alias("bits")).toArrow()  # 2 ** (FILTER_BITS - 6) rows at most
+    out = np.zeros(1 << (FILTER_BITS - 6), np.int64)
+    out[rows.column("word").to_numpy()] = rows.column("bits").to_numpy()
+    return out
+
+
+def _passes_filter(keys: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    ok = np.ones(len(keys), bool)
+    for bit in _probes(keys):
+        ok &= (bits[bit >> 6] >> (bit & 63)) & 1 == 1
+    return ok
+
+
+def _windows_of(items: DataFrame, window: int) -> DataFrame:
+    """(content, n, keys, owners): each distinct window, the keys of its shingles in order,
+    and the items that hold it."""
 
     def work(batches):
         for batch in batches:
             for run in passes(batch, limit=1 << 20):
                 words = _words(run.column("text"))
-                own = words.array().to_pylist()
-                out: list[tuple] = []
-                keys = run.column(keep).to_pylist()
-                for d, key in enumerate(keys):
-                    a, b = int(words.first[d]), int(words.first[d + 1])
-                    for n in lengths:
-                        out += [(key, at - a, n, b" ".join(own[at : at + n]).decode("utf-8")) for at in range(a, b - n + 1)]
-                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.string()))], [keep, "at", "n", "content"])
+                own, first = [w.decode("utf-8") for w in words.array().to_pylist()], words.first
+                at, keys = _keys(words, False)
+                alone = _keys(words, True)[1][len(at) :]
+                pair = np.zeros(len(own), np.int64)
+                pair[at] = keys
+                rows: list[tuple] = []
+                for d, item in enumerate(run.column("item_id").to_pylist()):
+                    a, b = int(first[d]), int(first[d + 1])
+                    n = min(window, b - a)
+                    for i in range(a, b - n + 1) if n else ():
+                        rows.append((item, " ".join(own[i : i + n]), n, pair[i : i + n - 1].tolist() if n > 1 else [int(alone[i])]))
+                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.string(), pa.int32(), pa.list_(pa.int64())))], ["item_id", "content", "n", "keys"])
+
+    rows = in_arrow(items.select("item_id", "text"), work, "item_id long, content string, n int, keys array<long>")
+    return materialize(rows.groupBy("content").agg(F.first("n").alias("n"), F.first("keys").alias("keys"), F.collect_set("item_id").alias("owners")))
+
+
+def _corpus_counts(docs: DataFrame, bits: np.ndarray, single: bool) -> DataFrame:
+    """(key, count) over all documents of the shingles that pass the filter."""
+    shared = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def work(batches):
+        for batch in batches:
+            for run in passes(batch):
+                _, keys = _keys(_words(run.column("text")), single)
+                some, n = np.unique(keys[_passes_filter(keys, shared.value)], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(some, pa.int64()), pa.array(n, pa.int64())], ["key", "count"])
+
+    return in_arrow(docs.select("text"), work, "key long, count long").groupBy("key").agg(F.sum("count").alias("count"))
+
 
-    return in_arrow(docs.select(keep, "text"), work, f"{keep} long, at long, n long, content string")
+def _spots(docs: DataFrame, bits: np.ndarray, single: bool, window: int) -> DataFrame:
+    """(k1, k2, at, key, near, before): shingles of documents that pass the filter of the
+    prefixes, with all words a window around them can hold, ``before`` of them in front."""
+    shared = docs.sparkSession.sparkContext.broadcast(bits)
+    names = ["k1", "k2", "at", "key", "near", "before"]
+    types = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.string()), pa.int32())
+
+    def work(batches):
+        for batch in batches:
+            for run in passes(batch, limit=1 << 20):
+                words = _words(run.column("text"))
+                at, keys = _keys(words, single)
+                hit = _passes_filter(keys, shared.value)
+                at, keys, first = at[hit], keys[hit], words.first
+                doc = np.searchsorted(first, at, side="right") - 1
+                low, high = np.maximum(first[doc], at - window + 2), np.minimum(first[doc + 1], at + window)
+                k1, k2 = (run.column(k).to_numpy(zero_copy_only=False)[doc] for k in ("k1", "k2"))
+                data = words.data.tobytes()
+                for cut in range(0, len(at), 20_000):
+                    part = slice(cut, cut + 20_000)
+                    near = [[data[words.starts[i] : words.ends[i]].decode("utf-8") for i in range(a, b)] for a, b in zip(low[part].tolist(), high[part].tolist(), strict=True)]
+                    values = k1[part], k2[part], (at - first[doc])[part], keys[part], near, (at - low)[part]
+                    yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(values, types, strict=True)], names)
+
+    return in_arrow(docs.select("k1", "k2", "text"), work, "k1 long, k2 int, at long, key long, near array<string>, before int")
 
 
 def _shuffled(docs: DataFrame, items: DataFrame, window: int) -> DataFrame:
-    """The same rows for a benchmark of any size: windows meet in a shuffle on their content."""
-    spark = docs.sparkSession
-    counted = map_arrow(docs.withColumn("row", F.monotonically_increasing_id()), lambda: _counted, "row long, doc_id long, text string, n_words long")
-    counted = materialize(counted)
-    sized = map_arrow(items.select(F.col("item_id").alias("doc_id"), "text", F.lit(0).cast("long").alias("row")), lambda: _counted, "row long, doc_id long, text string, n_words long").withColumnRenamed("doc_id", "item_id")
-    lengths = sorted({min(window, r.n) for r in sized.select(F.least("n_words", F.lit(window)).alias("n")).where("n > 0").distinct().collect()})
-    contents = None
-    for n in lengths:  # at most ``window`` of them
-        own = sized.where(F.col("n_words") >= window) if n == window else sized.where(F.col("n_words") == n)
-        part = _positions(own.select("item_id", "text"), [n], "item_id").select("content", "item_id")
-        contents = part if contents is None else contents.union(part)
-    if contents is None:
-        contents = spark.createDataFrame([], "content string, item_id long")
-    contents = contents.groupBy("content").agg(F.collect_set("item_id").alias("owners"))
-    spots = _positions(counted.select("row", "text"), lengths, "row").join(contents, "content")
-    hits = spots.groupBy("row").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("owners")))).alias("items"), F.collect_set(F.struct("at", "n")).alias("spots"))
+    """The same method and rows for a benchmark of any size: keys meet in shuffles. A bit filter
+    of fixed size keeps shingles the benchmark lacks out of them; what passes it by chance finds
+    no partner. Rows equal in doc_id and text are one text and get equal results."""
+    docs = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("k1"), F.hash("text").alias("k2"))
+    windows = _windows_of(items, window)
+    single = not windows.where("n = 1").isEmpty()
+    shingles = windows.select("content", F.posexplode("keys").alias("offset", "key"))
+    counts = _corpus_counts(docs, _filter(shingles.select("key").distinct()), single)
+    # By rarity over all documents; the necessary prefix at containment 1 is the rarest shingle.
+    rarest = shingles.join(counts, "key", "left").groupBy("content").agg(F.min(F.struct(F.coalesce("count", F.lit(0)).alias("count"), "offset", "key")).alias("a"))
+    prefixes = materialize(windows.join(rarest, "content").where("a.count > 0").select(F.col("a.key").alias("key"), F.col("a.offset").alias("offset"), "n", "content", "owners"))
+    spots = _spots(docs, _filter(prefixes.select("key").distinct()), single, window)
+    fits = (F.col("before") >= F.col("offset")) & (F.size("near") >= F.col("before") - F.col("offset") + F.col("n"))
+    found = spots.join(prefixes, "key").where(fits)
+    found = found.where(F.array_join(F.expr("slice(near, greatest(before - offset, 0) + 1, n)"), " ") == F.col("content"))
+    hits = found.groupBy("k1", "k2").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("owners")))).alias("items"), F.collect_set(F.struct((F.col("at") - F.col("offset")).alias("at"), F.col("n").cast("long").alias("n"))).alias("spots"))
 
     def mark(batches):
         for batch in batches:
@@ -266,15 +359,16 @@ def _shuffled(docs: DataFrame, items: DataFrame, window: int) -> DataFrame:
                 covered = _covered(start, length, int((start + length).max()))
                 runs.append(_runs(covered))
                 n_hit.append(int(covered.sum()))
-            yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(n_hit, pa.int64()), batch.column("items"), pa.array(runs, pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())])))], ["row", "n_hit", "items", "hit_runs"])
+            yield pa.RecordBatch.from_arrays([batch.column("k1"), batch.column("k2"), pa.array(n_hit, pa.int64()), batch.column("items"), pa.array(runs, pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())])))], ["k1", "k2", "n_hit", "items", "hit_runs"])
 
-    marked = in_arrow(hits, mark, "row long, n_hit long, items array<long>, hit_runs array<struct<first:long,last:long>>")
-    return counted.join(marked, "row", "left").select("doc_id", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<long>")).alias("items"), F.coalesce("hit_runs", F.array().cast("array<struct<first:long,last:long>>")).alias("hit_runs"))
+    marked = in_arrow(hits, mark, "k1 long, k2 int, n_hit long, items array<long>, hit_runs array<struct<first:long,last:long>>")
+    counted = map_arrow(docs, lambda: _counted, "k1 long, k2 int, doc_id long, n_words long")
+    return counted.join(marked, ["k1", "k2"], "left").select("doc_id", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<long>")).alias("items"), F.coalesce("hit_runs", F.array().cast("array<struct<first:long,last:long>>")).alias("hit_runs"))
 
 
 def _counted(run: pa.RecordBatch) -> pa.RecordBatch:
     n = np.diff(_words(run.column("text")).first)
-    return pa.RecordBatch.from_arrays([run.column("row"), run.column("doc_id"), run.column("text"), pa.array(n, pa.int64())], ["row", "doc_id", "text", "n_words"])
+    return pa.RecordBatch.from_arrays([run.column("k1"), run.column("k2"), run.column("doc_id"), pa.array(n, pa.int64())], ["k1", "k2", "doc_id", "n_words"])
 
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
