@@ -1,13 +1,13 @@
 """Sharding by vector bin packing: bytes, tokens and rows balanced jointly.
 
-Equal texts form a group that stays in one shard, unless the group is larger than
-``1 / (shards * GRAIN)`` of the corpus in bytes or rows: such a group is dealt over as
-many parts as keep each below that. Groups are hashed into cells, as many as ``CELLS``
-whatever the corpus holds; parts of large groups (a bounded number, too) stand for
-themselves. The driver places these items, largest first, each in the shard where the
-dot product of the item's vector with the residual capacities is highest among those
-with room (else the one with most room), and moves small items until the bytes of all shards are level. Slots are
-gapless ranks in each shard, taken in two levels.
+Equal texts form a group that stays in one shard, unless the group is larger than a
+shard in bytes or rows: such a group is dealt over parts of ``1 / GRAIN`` of a shard.
+Groups above ``1 / GRAIN`` of a shard (a bounded number, as are the parts) stand for
+themselves; all others are hashed into cells, as many as ``CELLS`` whatever the corpus
+holds. The driver places these items, largest first, each in the shard where the dot
+product of the item's vector with the residual capacities is highest among those with
+room (else the one with most room), and then moves items while that levels bytes, tokens
+and rows together. Slots are gapless ranks in each shard, taken in two levels.
 
 Defined cases: a null text has size 1 and belongs to the group of nulls; repeated rows
 are rows of one group; an empty table gives no rows; extra columns are ignored.
@@ -23,10 +23,13 @@ from hopreach.llm.common import materialize
 
 SHARDS = 16
 CELLS = 16_384
-#: A group above this part of a shard is split.
+#: A group larger than a shard is split into parts of at most this fraction of one; a smaller
+#: group above that fraction is placed by itself.
 GRAIN = 4
-#: Moves of the levelling step at most.
-MOVES = 4000
+#: What a difference in bytes, tokens and rows weighs when shards are levelled.
+WEIGHTS = np.array([16.0, 1.0, 1.0])
+#: A move that gains less (a full shard is 1) ends the levelling; every move gains as much, so it ends.
+LEAST_GAIN = 1e-9
 #: Rows ranked together in one window, about.
 RANK_ROWS = 200_000
 
@@ -44,24 +47,28 @@ def place(items: np.ndarray, shards: int) -> np.ndarray:
             score = np.where(room, score, -np.inf)
         out[i] = int(score.argmax())
         residual[out[i]] -= share[i]
-    return _levelled(out, share[:, 0], shards)
+    return _levelled(out, share, shards)
 
 
-def _levelled(where: np.ndarray, load: np.ndarray, shards: int) -> np.ndarray:
-    """Move items from the fullest to the emptiest shard (bytes) while that brings them closer."""
-    held = np.bincount(where, load, shards)
-    for _ in range(MOVES):
-        high, low = int(held.argmax()), int(held.argmin())
-        gap = held[high] - held[low]
-        own = np.flatnonzero(where == high)
-        off = np.abs(load[own] - gap / 2)
-        best = own[int(off.argmin())]
-        if gap < 1e-3 or off.min() >= gap / 2:
-            break
-        where[best] = low
-        held[high] -= load[best]
-        held[low] += load[best]
-    return where
+def _levelled(where: np.ndarray, share: np.ndarray, shards: int) -> np.ndarray:
+    """Move items from the fullest to the emptiest shard of a measure while that brings the
+    shards closer on all measures together, squared and weighted by ``WEIGHTS``."""
+    held = np.zeros((shards, share.shape[1]))
+    np.add.at(held, where, share)
+    while True:
+        for measure in np.argsort(-(held.max(axis=0) - held.min(axis=0)) * WEIGHTS, kind="stable").tolist():
+            high, low = int(held[:, measure].argmax()), int(held[:, measure].argmin())
+            own = np.flatnonzero(where == high)
+            # The weighted sum of squares after each move less that before, halved.
+            change = (share[own] * (share[own] - (held[high] - held[low]))) @ WEIGHTS
+            if len(own) and change.min() < -LEAST_GAIN:
+                best = own[int(change.argmin())]
+                where[best] = low
+                held[high] -= share[best]
+                held[low] += share[best]
+                break
+        else:
+            return where
 
 
 def shard(docs: DataFrame, shards: int = SHARDS) -> DataFrame:
@@ -81,7 +88,7 @@ def shard(docs: DataFrame, shards: int = SHARDS) -> DataFrame:
     groups = digest.groupBy("group", "cell").agg(F.sum("size").alias("size"), F.sum("tokens").alias("tokens"), F.count("*").alias("n"))
     weight = F.greatest(F.col("size") / F.lit(whole["size"]), F.col("n") / F.lit(whole.n))
     # At most 2 * shards * GRAIN groups can be large, and at most twice as many parts come of them.
-    parts = F.when(weight * shards * GRAIN > 1, F.least(F.col("n"), F.ceil(weight * shards * GRAIN))).otherwise(0).cast("int")
+    parts = F.when(weight * shards > 1, F.least(F.col("n"), F.ceil(weight * shards * GRAIN))).when(weight * shards * GRAIN > 1, 1).otherwise(0).cast("int")
     groups = materialize(groups.select("*", parts.alias("parts")))
     large = groups.where("parts > 0").collect()
     cells = groups.where("parts = 0").groupBy("cell").agg(*(F.sum(c).alias(c) for c in ("size", "tokens", "n"))).collect()

@@ -540,12 +540,22 @@ def test_shards_are_level_and_slots_gapless(make_docs):
         homes[t].add(r.shard)
     assert set(slots) == set(range(16)) and all(sorted(x) == list(range(len(x))) for x in slots.values())
     assert max(sizes.values()) < 1.25 * sum(sizes.values()) / 16
-    # Groups up to the documented part of a shard stay together; the hot one is dealt out.
+    # Groups up to a whole shard stay together; the hot one is dealt out.
     assert all(len(h) == 1 for t, h in homes.items() if t and t != "hot text") and len(homes["hot text"]) > 4
     assert max(rows.values()) < 1.1 * len(texts) / 16
     assert sharding.shard(docs.limit(0)).count() == 0
 
 
+def test_a_group_below_a_shard_stays_whole(make_docs):
+    texts = ["half a shard"] * 60 + [f"text number {i:04d}" for i in range(1900)]
+    out = sharding.shard(make_docs(texts)).collect()
+    assert len({r.shard for r in out if r.doc_id < 60}) == 1
+    rows, sizes = Counter(r.shard for r in out), Counter()
+    for r in out:
+        sizes[r.shard] += r.size
+    assert max(sizes.values()) < 1.01 * sum(sizes.values()) / 16 and max(rows.values()) < 1.1 * len(texts) / 16
+
+
 # 10. decontamination
 
 
