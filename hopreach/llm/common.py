@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from hopreach.shipping import ship
 
 #: Text bytes that one numpy pass works on; a longer single text is one pass of its own.
-PASS_BYTES = 4 << 20
+PASS_BYTES = 1 << 20
 
 #: Bytes that ASCII white space is made of (space, tab to carriage return).
 ASCII_SPACE = np.zeros(256, bool)
