@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopreach.operators.index import HopIndex
+from hopreach.operators.components import condense, strong_components
+from hopreach.operators.graph import Graph
+from hopreach.operators.index import HopIndex, build_index, save
+from hopreach.operators.orders import second_order, two_orders
+from hopreach.plans.rounds import settled, shared_folder
 
 #: Integers of four bytes, six for a vertex and two for an echo.
 CELL_BYTES, VERTEX_CELLS, ECHO_CELLS = 4, 6, 2
@@ -56,3 +62,87 @@ def timed(run: Callable[[], DataFrame], repeat: int = 1) -> float:
 
 def compare_runs(baseline: float, ours: float) -> float:
     return baseline / ours if ours else float("inf")
+
+
+def timed_build(g: Graph, one_task: int = 0) -> DataFrame:
+    """(stage, seconds): components, condensation, orders, and the build of a whole index."""
+    marks = [time.perf_counter()]
+
+    def lap() -> float:
+        marks.append(time.perf_counter())
+        return marks[-1] - marks[-2]
+
+    comp = strong_components(g, one_task=one_task)
+    rows = [("components", lap())]
+    dag = condense(g, comp)
+    dag = Graph(settled(dag.edges), settled(dag.vertices))
+    rows.append(("condensation", lap()))
+    settled(two_orders(dag, one_task=one_task))
+    rows.append(("orders", lap()))
+    build_index(g, one_task=one_task)
+    rows.append(("whole index", lap()))
+    return g.edges.sparkSession.createDataFrame(rows, "stage string, seconds double")
+
+
+def timed_orders(dag: Graph, first: DataFrame, repeat: int = 1) -> DataFrame:
+    """(method, seconds): the second order by stack and by heap, given the first (comp, ord1),
+    and both orders layer by layer."""
+    timed(lambda: second_order(dag, first, "stack"))  # starts the Python workers
+    rows = [(m, timed(lambda m=m: second_order(dag, first, m), repeat)) for m in ("stack", "heap")]
+    rows.append(("layers, both orders", timed(lambda: two_orders(dag), repeat)))
+    return dag.edges.sparkSession.createDataFrame(rows, "method string, seconds double")
+
+
+def index_bytes_disk(index: HopIndex) -> DataFrame:
+    """(table, bytes, files): what the index takes as Parquet, saved once in the shared folder."""
+    spark = index.vertices.sparkSession
+    path = f"{shared_folder(spark).rstrip('/')}/sized-{uuid.uuid4().hex}"
+    save(index, path)
+    root = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    files = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    rows = []
+    for version in files.listStatus(root):
+        if version.getPath().getName().startswith("v-"):
+            for table in files.listStatus(version.getPath()):
+                held = files.getContentSummary(table.getPath())
+                rows.append((table.getPath().getName(), held.getLength(), held.getFileCount()))
+    files.delete(root, True)
+    return spark.createDataFrame(rows, "table string, bytes long, files long")
+
+
+def spark_cost(spark: SparkSession, run: Callable[[], DataFrame], limit: float | None = None) -> dict:
+    """jobs, stages, tasks and seconds of running a plan, with ``finished`` false if it was
+    stopped after ``limit`` seconds. Spark's status store must still hold the jobs."""
+    context, group, late = spark.sparkContext, f"cost-{uuid.uuid4().hex}", threading.Event()
+
+    def stop() -> None:
+        late.set()
+        context.cancelJobGroup(group)
+
+    timer = threading.Timer(limit, stop) if limit else None
+    context.setJobGroup(group, "measured", True)
+    began = time.perf_counter()
+    try:
+        if timer:
+            timer.start()
+        run().write.format("noop").mode("overwrite").save()
+    except Exception:
+        if not late.is_set():
+            raise
+    finally:
+        if timer:
+            timer.cancel()
+        context.setLocalProperty("spark.jobGroup.id", None)
+    seconds, status = time.perf_counter() - began, context.statusTracker()
+    jobs = [j for j in map(status.getJobInfo, status.getJobIdsForGroup(group)) if j]
+    stages = [x for x in map(status.getStageInfo, {i for j in jobs for i in j.stageIds}) if x]
+    return {"jobs": len(jobs), "stages": len(stages), "tasks": sum(x.numCompletedTasks for x in stages), "seconds": seconds, "finished": not late.is_set()}
+
+
+def compared(spark: SparkSession, ways: dict[str, Callable[[], DataFrame]], queries: int, limit: float | None = None) -> DataFrame:
+    """(way, queries, jobs, tasks, seconds, finished, queries_per_second, speed_up) of ways to
+    answer one batch; ``speed_up`` is over the last way."""
+    costs = {name: spark_cost(spark, run, limit) for name, run in ways.items()}
+    slowest = list(costs.values())[-1]["seconds"]
+    rows = [(name, queries, c["jobs"], c["tasks"], c["seconds"], c["finished"], queries / c["seconds"], compare_runs(slowest, c["seconds"])) for name, c in costs.items()]
+    return spark.createDataFrame(rows, "way string, queries long, jobs long, tasks long, seconds double, finished boolean, queries_per_second double, speed_up double")

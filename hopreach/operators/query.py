@@ -13,6 +13,7 @@ from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.functions import udtf
 
 from hopreach.functions.reach import gap_excludes, interval_contains, level_excludes, order_excludes
 from hopreach.operators.index import HopIndex
@@ -179,3 +180,45 @@ def within_hops(edges: DataFrame, sources: DataFrame, k: int | None, backward: b
         seen = settled(seen.union(front))
     names = ("dst", "src") if backward else ("src", "dst")
     return seen.where("hops > 0").select(F.col("s").alias(names[0]), F.col("t").alias(names[1]), "hops").select("src", "dst", "hops")
+
+
+@udtf(returnType="step int, vid long")
+class HopPath:
+    """Table function over edges: the smallest of the shortest paths from u to v."""
+
+    def __init__(self):
+        self.out, self.ask = {}, None
+
+    def eval(self, edge, u: int, v: int, k: int):
+        self.ask = u, v, k
+        self.out.setdefault(edge["src"], []).append(edge["dst"])
+
+    def terminate(self):
+        if self.ask is None:
+            return
+        u, v, k = self.ask
+        front = {u: (u,)}
+        paths = dict(front)
+        while front and v not in paths and k > 0:
+            met: dict = {}
+            for a in sorted(front, key=front.get):
+                for b in sorted(self.out.get(a, ())):
+                    if b not in paths and b not in met:
+                        met[b] = front[a] + (b,)
+            paths, front, k = paths | met, met, k - 1
+        for step, vid in enumerate(paths.get(v, ())):
+            yield step, vid
+
+
+def hop_path(edges: DataFrame, u: int, v: int, k: int) -> DataFrame:
+    """(step, vid): one path of at most k hops from u to v, no rows if there is none or u = v.
+    The table function gets only the edges that lie on such a path; it is a diagnostic."""
+    spark = edges.sparkSession
+
+    def near(vid: int, backward: bool, end: str, name: str) -> DataFrame:
+        one = spark.createDataFrame([(vid,)], "vid long")
+        met = within_hops(edges, one, max(k - 1, 0), backward).select(F.col("src" if backward else "dst").alias(end), F.col("hops").alias(name))
+        return met.where(F.col(end) != vid).union(spark.createDataFrame([(vid, 0)], f"{end} long, {name} int"))
+
+    between = edges.join(near(u, False, "src", "before"), "src").join(near(v, True, "dst", "behind"), "dst").where(F.col("before") + 1 + F.col("behind") <= k)
+    return HopPath(between.select("src", "dst").asTable().withSinglePartition(), F.lit(u), F.lit(v), F.lit(k))

@@ -268,6 +268,32 @@ def sqlfn_gap_excludes(s, d):
     return _pairs(s).select("id", F.expr("gap_excludes(int(a), int(b))").alias("x"))
 
 
+@_entry("SELECT l_returnflag, count(DISTINCT l_partkey) AS exact, true AS near FROM lineitem GROUP BY l_returnflag")
+def rel_approx_distinct(s, d):
+    """Exact counts, and whether the sketch is within four of its standard errors."""
+    both = _t(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("sketch"))
+    return both.select("l_returnflag", "exact", (F.abs(F.col("sketch") - F.col("exact")) <= 0.08 * F.col("exact")).alias("near"))
+
+
+@_entry("SELECT l_returnflag, quantile_disc(l_quantity, 0.25) AS q1, quantile_disc(l_quantity, 0.5) AS q2 FROM lineitem GROUP BY l_returnflag")
+def rel_percentile_approx(s, d):
+    parts = F.percentile_approx("l_quantity", [0.25, 0.5], 100_000)
+    return _t(s, d, "lineitem").groupBy("l_returnflag").agg(parts.alias("q")).select("l_returnflag", F.col("q")[0].alias("q1"), F.col("q")[1].alias("q2"))
+
+
+@_entry("SELECT c_custkey, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal)")
+def rel_window_distribution(s, d):
+    w = Window.partitionBy("c_nationkey").orderBy("c_acctbal")
+    return _t(s, d, "customer").select("c_custkey", F.round(F.percent_rank().over(w), 9).alias("pr"), F.round(F.cume_dist().over(w), 9).alias("cd"))
+
+
+@_entry("SELECT 'both' AS kind, l_quantity::BIGINT AS q FROM (SELECT l_quantity FROM lineitem WHERE l_returnflag = 'R' INTERSECT ALL SELECT l_quantity FROM lineitem WHERE l_returnflag = 'A') UNION ALL SELECT 'first', l_quantity::BIGINT FROM (SELECT l_quantity FROM lineitem WHERE l_returnflag = 'R' EXCEPT ALL SELECT l_quantity FROM lineitem WHERE l_returnflag = 'A')")
+def rel_set_operations_all(s, d):
+    items = _t(s, d, "lineitem")
+    returned, accepted = (items.where(F.col("l_returnflag") == f).select(F.col("l_quantity").cast("long").alias("q")) for f in "RA")
+    return returned.intersectAll(accepted).select(F.lit("both").alias("kind"), "q").union(returned.exceptAll(accepted).select(F.lit("first"), "q"))
+
+
 @_entry("SELECT range AS id, least(range // 2, 10)::INTEGER AS at FROM range(25)")
 def udf_lower_bound(s, d):
     """Place of a value in a sorted array by binary search, in Arrow batches."""
@@ -287,18 +313,6 @@ def udaf_geometric_mean(s, d):
     return _t(s, d, "lineitem").groupBy("l_returnflag").agg(F.round(F.exp(F.avg(F.ln("l_quantity"))), 6).alias("geometric_mean"))
 
 
-@_entry(None)
-def udtf_hop_path(s, d):
-    """One witness path for a query, from a bounded neighbourhood: (step, vid)."""
-    from hopreach.queries import index_of
-
-    ix = index_of(s, d, "g1")
-    front, seen = s.createDataFrame([(1, [1])], "vid long, path array<long>"), {}
-    for _ in range(3):
-        front = front.join(ix.edges.withColumnRenamed("src", "vid"), "vid").where(~F.array_contains("path", F.col("dst"))).groupBy(F.col("dst").alias("vid")).agg(F.min("path").alias("path")).select("vid", F.concat("path", F.array("vid")).alias("path"))
-    return front.orderBy("vid").limit(1).select(F.posexplode("path").alias("step", "vid"))
-
-
 def queries() -> dict[str, Query]:
     return {name: run for name, (run, _) in _all.items()}
 

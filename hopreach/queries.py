@@ -329,6 +329,51 @@ for _g in ("g1", "g7", "g9"):
 _add("fallback_ratio", lambda s, d: baselines.cover_answer(_cover(s, d, "g1", 10, 4), workload.fixed_k(s, _n(s, d, "g1"), 4), explain=True).agg(F.sum(F.col("fell_back").cast("long")).alias("fell_back"), F.count("*").alias("queries")))
 
 
+
+def _hop_path(s: SparkSession, d: str) -> DataFrame:
+    """A path to the first vertex three hops after vertex 1."""
+    edges = index_of(s, d, "g1").edges
+    goal = query.within_hops(edges, s.createDataFrame([(1,)], "vid long"), 3).where("hops = 3").agg(F.min("dst").alias("v")).first().v
+    return query.hop_path(edges, 1, -1 if goal is None else goal, 3)
+
+
+_add(
+    "udtf_hop_path",
+    _hop_path,
+    o.sql(
+        "g1",
+        "walks(vid, path) AS (SELECT 1::BIGINT, [1::BIGINT] UNION ALL SELECT e.dst, list_append(walks.path, e.dst) FROM walks JOIN e ON e.src = walks.vid WHERE len(walks.path) <= 3)",
+        "goal AS (SELECT min(vid) AS v FROM (SELECT vid FROM walks GROUP BY vid HAVING min(len(path)) = 4))",
+        "best AS (SELECT min(path) AS path FROM walks, goal WHERE vid = v AND len(path) = 4)",
+        select="SELECT i::INTEGER AS step, path[i + 1] AS vid FROM best, range(4) t(i) WHERE path IS NOT NULL",
+    ),
+)
+
+# Measures of time and cost: rows without SQL.
+
+#: Pairs of a timed batch.
+TIMED = 10_000
+
+
+def _timed_orders(s: SparkSession, d: str, g: str) -> DataFrame:
+    dag = index_of(s, d, g).dag
+    return metrics.timed_orders(dag, settled(orders.two_orders(dag).select("comp", "ord1")))
+
+
+def _timed_answers(s: SparkSession, d: str, g: str, k: int) -> DataFrame:
+    ix, graph = index_of(s, d, g), build(s, d, g)
+    batch = settled(workload.pairs(s, _n(s, d, g), TIMED).withColumn("k", F.lit(k)))
+    ways = {"index": lambda: query.answer(batch, ix), "index without cuts": lambda: query.answer(batch, ix, cuts=frozenset()), "search": lambda: baselines.bfs_answer(graph, batch)}
+    return metrics.compared(s, ways, TIMED, limit=600)
+
+
+_add("timed_build_g1", lambda s, d: metrics.timed_build(build(s, d, "g1")))
+_add("index_bytes_disk_g1", lambda s, d: metrics.index_bytes_disk(index_of(s, d, "g1")))
+for _g in ("g1", "g9"):
+    _add(f"timed_orders_{_g}", partial(_timed_orders, g=_g))
+_add("timed_answers_k4_g1", partial(_timed_answers, g="g1", k=4))
+
+
 def queries() -> dict[str, Query]:
     from hopreach.operators import relational
     from hopreach.streaming import stream

@@ -295,3 +295,19 @@ def test_nearest_vectors_of_any_number(spark, tmp_path, monkeypatch):
     refused = spark.range(50_001).selectExpr("id as vec_id", "array(1f, 2f) as embedding")
     monkeypatch.setattr("hopreach.sources.graphs._read", lambda *_: refused)
     assert embedding_knn(spark, "").columns == ["src", "dst"]  # planned, not refused
+
+
+def test_hop_path_is_the_smallest_shortest_path(spark):
+    edges = spark.createDataFrame([(0, 2), (0, 1), (1, 3), (2, 3), (3, 4), (4, 0), (5, 6)], "src long, dst long")
+    path = lambda u, v, k: [r.vid for r in query.hop_path(edges, u, v, k).orderBy("step").collect()]
+    assert path(0, 4, 3) == [0, 1, 3, 4]
+    assert path(0, 4, 2) == [] and path(0, 6, 9) == [] and path(3, 1, 9) == [3, 4, 0, 1]
+
+
+def test_cost_of_a_plan_and_its_limit(spark):
+    from hopreach.operators import metrics
+
+    cost = metrics.spark_cost(spark, lambda: spark.range(0, 100, 1, 3))
+    assert cost["finished"] and cost["jobs"] >= 1 and cost["tasks"] >= 3
+    late = metrics.spark_cost(spark, lambda: spark.range(0, 10**13, 1, 4).selectExpr("sum(hash(id))"), limit=1.0)
+    assert not late["finished"] and late["seconds"] < 30
