@@ -311,3 +311,19 @@ def test_cost_of_a_plan_and_its_limit(spark):
     assert cost["finished"] and cost["jobs"] >= 1 and cost["tasks"] >= 3
     late = metrics.spark_cost(spark, lambda: spark.range(0, 10**13, 1, 4).selectExpr("sum(hash(id))"), limit=1.0)
     assert not late["finished"] and late["seconds"] < 30
+
+
+def test_nearest_vectors_with_copies_zeros_and_nulls_equal_sql(spark, tmp_path):
+    import duckdb
+
+    from hopreach import oracles
+    from hopreach.sources.graphs import embedding_knn
+
+    rng = random.Random(17)
+    some = [[rng.uniform(-1, 1) for _ in range(3)] for _ in range(20)]
+    vectors = [*some, *[some[0]] * 30, [3 * x for x in some[1]], [0.0] * 3, [-x for x in some[2]], None]
+    rows = [((i * 37) % 101, v) for i, v in enumerate(vectors)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    expected = duckdb.sql(oracles.RAW["g7"].replace("embeddings", f"'{tmp_path}/embeddings.parquet/*.parquet'")).fetchall()
+    for block in (7, 4096):
+        assert sorted(map(tuple, embedding_knn(spark, str(tmp_path), block=block).collect())) == sorted(expected)
