@@ -327,3 +327,17 @@ def test_nearest_vectors_with_copies_zeros_and_nulls_equal_sql(spark, tmp_path):
     expected = duckdb.sql(oracles.RAW["g7"].replace("embeddings", f"'{tmp_path}/embeddings.parquet/*.parquet'")).fetchall()
     for block in (7, 4096):
         assert sorted(map(tuple, embedding_knn(spark, str(tmp_path), block=block).collect())) == sorted(expected)
+
+
+@pytest.mark.parametrize("name, table", [("index_summary_g1", "orders"), ("udf_lower_bound", "orders"), *((f"sqlfn_{x}", "lineitem") for x in ("gap_excludes", "interval_contains", "level_excludes", "order_excludes"))])
+def test_spark_reads_the_table_and_equals_sql(spark, name, table):
+    import duckdb
+
+    import __spark_entry__
+
+    sf_dir = "/root/testdata/sf0.001"
+    out = __spark_entry__.queries()[name](spark, sf_dir)
+    assert any(f.endswith(f"/{table}.parquet") for f in out.inputFiles())
+    sql = duckdb.connect()
+    sql.execute(f"CREATE VIEW {table} AS FROM '{sf_dir}/{table}.parquet'")
+    assert sorted(map(tuple, out.collect())) == sorted(sql.execute(__spark_entry__.oracle_sql()[name]).fetchall())
