@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from hopreach.operators import baselines, query, unfold
 from hopreach.operators.components import condense, strong_components, tarjan
-from hopreach.operators.graph import normalize_edges
+from hopreach.operators.graph import Graph, normalize_edges
 from hopreach.operators.index import build_index, load, occurrence_lists, save
 from hopreach.operators.orders import order_violations, second_order, take_by_heap, take_by_stack, two_orders
 
@@ -341,3 +341,38 @@ def test_spark_reads_the_table_and_equals_sql(spark, name, table):
     sql = duckdb.connect()
     sql.execute(f"CREATE VIEW {table} AS FROM '{sf_dir}/{table}.parquet'")
     assert sorted(map(tuple, out.collect())) == sorted(sql.execute(__spark_entry__.oracle_sql()[name]).fetchall())
+
+
+def test_sequential_orders_of_more_than_two_million_edges(spark):
+    n = 300_000
+    edges = spark.range(7 * n).select((F.col("id") % n).alias("src"), (F.col("id") % n + 1 + F.floor(F.col("id") / n) * 11).alias("dst"))
+    vertices = spark.range(n + 67).toDF("vid")
+    dag = Graph(edges, vertices)
+    out = second_order(dag, vertices.select(F.col("vid").alias("comp"), F.col("vid").alias("ord1")), "stack")
+    targets = [[v + 1 + 11 * i for i in range(7)] if v < n else [] for v in range(n + 67)]
+    expected = take_by_stack(n + 67, targets, range(n + 67))
+    assert [r.ord2 for r in out.orderBy("comp").collect()] == expected
+
+
+def test_sweep_roots_by_smallest_source(spark):
+    rng = random.Random(23)
+    edges = {(rng.randrange(40), rng.randrange(40)) for _ in range(50)} | {(100 + 2 * i + a, 101 + 2 * i - a) for i in range(1001) for a in (0, 1)}
+    g = graph(spark, edges)
+    out = {}
+    for a, b in edges:
+        out.setdefault(a, set()).add(b)
+    vids, picks, seen = sorted({x for e in edges for x in e}), set(), set()
+
+    def visit(v):
+        stack = [v]
+        while stack:
+            x = stack.pop()
+            if x not in seen:
+                seen.add(x)
+                stack += out.get(x, ())
+
+    for v in [v for v in vids if not any(b == v and a != b for a, b in edges)] + vids:
+        if v not in seen:
+            picks.add(v)
+            visit(v)
+    assert {r.vid for r in unfold.sweep_roots(g).collect()} == picks and len(picks) > 1001
