@@ -33,7 +33,7 @@ from hopreach.llm.common import in_arrow, materialize, passes
 CAPACITY = 2048
 END_ID = 0
 
-#: Distinct words whose ids a worker keeps (about 40 bytes each), and the longest word kept.
+#: Distinct words whose ids a worker keeps (about 150 bytes each), and the longest word kept.
 CACHE_WORDS, CACHE_LENGTH = 600_000, 48
 
 #: Distinct pieces of words kept beside them.
@@ -78,7 +78,20 @@ class WordEncoder:
         self._forget()
 
     def _forget(self) -> None:
-        self.words, self.flat, self.bounds = pa.array([], pa.string()), np.zeros(0, np.uint32), np.zeros(1, np.int64)
+        """Words by number, and their ids end to end in buffers that grow by doubling."""
+        self.words, self.flat, self.bounds = {}, np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64)
+
+    def _add(self, lists: list[list[int]]) -> None:
+        """The ids of more words, behind those of the words that are kept."""
+        n, sizes = len(self.words), np.fromiter(map(len, lists), np.int64, len(lists))
+        ends = self.bounds[n] + np.cumsum(sizes)
+        while len(self.bounds) <= n + len(lists):
+            self.bounds = np.concatenate([self.bounds, np.zeros_like(self.bounds)])
+        self.bounds[n + 1 : n + 1 + len(lists)] = ends
+        first, last = int(self.bounds[n]), int(self.bounds[n + len(lists)])
+        while len(self.flat) < last:
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat[first:last] = np.fromiter((x for own in lists for x in own), np.uint32, last - first)
 
     def _piece(self, piece: str) -> list[int]:
         got = self.pieces.get(piece)
@@ -103,28 +116,22 @@ class WordEncoder:
             split = split.combine_chunks()
         bounds = split.offsets.to_numpy().astype(np.int64)
         coded = split.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
-        known = np.asarray(pc.fill_null(pc.index_in(coded.dictionary, value_set=self.words), -1), np.int64)
+        words, kept = coded.dictionary.to_pylist(), len(self.words)
+        known = np.fromiter((self.words.get(w, -1) for w in words), np.int64, len(words))
+        # Words too long to keep are numbered last: the next pass overwrites them.
+        long = np.asarray(pc.binary_length(coded.dictionary)) > CACHE_LENGTH
         new = np.flatnonzero(known < 0)
-        fresh = coded.dictionary.take(pa.array(new))
-        lists = [self.word(w) for w in fresh.to_pylist()]
-        sizes = np.fromiter(map(len, lists), np.int64, len(lists))
-        flat = np.concatenate([self.flat, np.fromiter((x for own in lists for x in own), np.uint32, int(sizes.sum()))])
-        ends = np.concatenate([self.bounds, self.bounds[-1] + np.cumsum(sizes)])
-        known[new] = len(self.words) + np.arange(len(new))
+        new = new[np.argsort(long[new], kind="stable")]
+        self._add([self.word(words[i]) for i in new])
+        known[new] = kept + np.arange(len(new))
         codes = known[coded.indices.to_numpy(zero_copy_only=False)] if len(coded) else np.zeros(0, np.int64)
-        per_word = ends[codes + 1] - ends[codes]
+        per_word = self.bounds[codes + 1] - self.bounds[codes]
         stops = np.concatenate([[0], np.cumsum(per_word)])
-        ids = flat[np.arange(stops[-1]) + np.repeat(ends[codes] - stops[:-1], per_word)]
-        if len(self.words) + len(new) > CACHE_WORDS:
+        ids = self.flat[np.arange(stops[-1]) + np.repeat(self.bounds[codes] - stops[:-1], per_word)]
+        short = new[: len(new) - int(long[new].sum())]
+        self.words.update((words[i], kept + n) for n, i in enumerate(short.tolist()))
+        if len(self.words) > CACHE_WORDS:
             self._forget()
-        else:
-            short = np.asarray(pc.binary_length(fresh)) <= CACHE_LENGTH
-            if not short.all():
-                lists = [x for x, keep in zip(lists, short, strict=True) if keep]
-                fresh, sizes = fresh.filter(pa.array(short)), sizes[short]
-                flat = np.concatenate([self.flat, np.fromiter((x for own in lists for x in own), np.uint32, int(sizes.sum()))])
-                ends = np.concatenate([self.bounds, self.bounds[-1] + np.cumsum(sizes)])
-            self.words, self.flat, self.bounds = pa.concat_arrays([self.words, fresh]), flat, ends
         return ids, stops[bounds - bounds[0]]
 
 
