@@ -376,3 +376,12 @@ def test_sweep_roots_by_smallest_source(spark):
             picks.add(v)
             visit(v)
     assert {r.vid for r in unfold.sweep_roots(g).collect()} == picks and len(picks) > 1001
+
+
+def test_hops_of_few_sources_equal_those_of_pairs(spark):
+    rng = random.Random(29)
+    g = graph(spark, [(rng.randrange(200), rng.randrange(200)) for _ in range(420)])
+    sources = [r.vid for r in g.vertices.limit(100).collect()]
+    pairs = query.within_hops(g.edges, spark.createDataFrame([(v,) for v in sources], "vid long"), 5).where("src != dst")
+    few = query.within_hops_of_few(g.edges, sources, 5)
+    assert sorted(map(tuple, few.collect())) == sorted(map(tuple, pairs.collect()))
