@@ -5,7 +5,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from hopreach.operators import baselines, query, unfold
+from hopreach.operators import baselines, query, unfold, workload
 from hopreach.operators.components import condense, strong_components, tarjan
 from hopreach.operators.graph import Graph, normalize_edges
 from hopreach.operators.index import build_index, load, occurrence_lists, save
@@ -385,3 +385,27 @@ def test_hops_of_few_sources_equal_those_of_pairs(spark):
     pairs = query.within_hops(g.edges, spark.createDataFrame([(v,) for v in sources], "vid long"), 5).where("src != dst")
     few = query.within_hops_of_few(g.edges, sources, 5)
     assert sorted(map(tuple, few.collect())) == sorted(map(tuple, pairs.collect()))
+
+
+def test_distances_are_counted_without_writing_pairs(spark, monkeypatch):
+    rng = random.Random(31)
+    g = graph(spark, [(rng.randrange(300), rng.randrange(300)) for _ in range(700)] + [(300 + i, 301 + i) for i in range(12)])
+    n, rows = g.vertices.count(), []
+    write = query.settled
+
+    def counting(df):
+        out = write(df)
+        rows.append(out.count())
+        return out
+
+    few = g.vertices.where("vid % 7 = 3").select("vid")
+    for k, sources in ((None, None), (3, few)):
+        pairs = query.within_hops(g.edges, g.vertices.select("vid") if sources is None else sources, k).where("src != dst")
+        want = sorted(map(tuple, pairs.groupBy("hops").count().collect()))
+        with monkeypatch.context() as m:
+            m.setattr(query, "settled", counting)
+            got = workload.distance_histogram(g, k, sources)
+        assert sorted(map(tuple, got.collect())) == want and len(want) >= 3
+    # 256 sources are bits of one row, so the vertices of two blocks bound what a round writes.
+    assert max(rows) <= 2 * n
+    assert workload.distance_histogram(g, None, few.limit(0)).collect() == []
