@@ -16,8 +16,10 @@ packed each for itself; an empty table gives no rows; extra columns are ignored.
 from __future__ import annotations
 
 import os
+from array import array
 from collections.abc import Callable
 from functools import lru_cache
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -40,11 +42,12 @@ CACHE_WORDS, CACHE_LENGTH = 600_000, 48
 CACHE_PIECES = 100_000
 
 #: Fixed values of the vocabulary file: how its pre-tokenizer splits lower-case text.
-_SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+#: Words are split many at a time, with a line break between two of them.
+_SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+|\n")
 
 #: Words of these characters alone are their own normal form after lower(); others go
 #: through the tokenizer whole (as do those that may hold a special token).
-_PLAIN = regex.compile("[!-;=-~\u00a1-\u00ac\u00ae-\u012f\u0131-\u017f]+")
+_PLAIN = "^[!-;=-~\u00a1-\u00ac\u00ae-\u012f\u0131-\u017f]+$"
 
 
 def vocabulary_file(name: str = "word_bpe_49k.json") -> str:
@@ -81,33 +84,54 @@ class WordEncoder:
         """Words by number, and their ids end to end in buffers that grow by doubling."""
         self.words, self.flat, self.bounds = {}, np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64)
 
-    def _add(self, lists: list[list[int]]) -> None:
-        """The ids of more words, behind those of the words that are kept."""
-        n, sizes = len(self.words), np.fromiter(map(len, lists), np.int64, len(lists))
-        ends = self.bounds[n] + np.cumsum(sizes)
-        while len(self.bounds) <= n + len(lists):
+    def _add(self, ids: np.ndarray, sizes: np.ndarray) -> None:
+        """The ids of more words, end to end, behind those of the words that are kept."""
+        n, ends = len(self.words), self.bounds[len(self.words)] + np.cumsum(sizes)
+        while len(self.bounds) <= n + len(sizes):
             self.bounds = np.concatenate([self.bounds, np.zeros_like(self.bounds)])
-        self.bounds[n + 1 : n + 1 + len(lists)] = ends
-        first, last = int(self.bounds[n]), int(self.bounds[n + len(lists)])
+        self.bounds[n + 1 : n + 1 + len(sizes)] = ends
+        first, last = int(self.bounds[n]), int(self.bounds[n + len(sizes)])
         while len(self.flat) < last:
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        self.flat[first:last] = np.fromiter((x for own in lists for x in own), np.uint32, last - first)
-
-    def _piece(self, piece: str) -> list[int]:
-        got = self.pieces.get(piece)
-        if got is None:
-            shown = piece if piece.isascii() else piece.encode("utf-8").decode("latin-1").translate(self.letters)
-            got = [x.id for x in self.model.tokenize(shown)]
-            if len(self.pieces) >= CACHE_PIECES:
-                self.pieces = {}
-            if len(piece) <= CACHE_LENGTH:
-                self.pieces[piece] = got
-        return got
-
-    def word(self, word: str) -> list[int]:
-        if _PLAIN.fullmatch(word):
-            return [x for piece in _SPLIT.findall(word.lower()) for x in self._piece(piece)]
-        return self.tokenizer.encode(word, add_special_tokens=False).ids
+        self.flat[first:last] = ids
+
+    def _piece(self, piece: str) -> bytes:
+        shown = piece if piece.isascii() else piece.encode("utf-8").decode("latin-1").translate(self.letters)
+        return array("I", [x.id for x in self.model.tokenize(shown)]).tobytes()
+
+    def _plain(self, words: list[str]) -> list[bytes]:
+        """The ids, as bytes, of words that are their own normal form: all are split at once,
+        and each distinct piece is encoded once."""
+        if not words:
+            return []
+        pieces, known = _SPLIT.findall("\n".join(words).lower()), self.pieces
+        more = {p: self._piece(p) for p in set(pieces).difference(known, "\n")}
+        known.update(more)
+        out, own = [], []
+        for piece in pieces:
+            if piece == "\n":
+                out.append(own[0] if len(own) == 1 else b"".join(own))
+                own = []
+            else:
+                own.append(known[piece])
+        out.append(b"".join(own))
+        for piece in more:
+            if len(piece) > CACHE_LENGTH:
+                del known[piece]
+        if len(known) > CACHE_PIECES:
+            self.pieces = {}
+        return out
+
+    def _encoded(self, words: pa.Array, of: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of words, end to end, and how many each word has; ``of`` are the same words."""
+        plain = np.asarray(pc.match_substring_regex(words, _PLAIN))
+        out = [b""] * len(of)
+        simple = np.flatnonzero(plain).tolist()
+        for i, ids in zip(simple, self._plain([of[i] for i in simple]), strict=True):
+            out[i] = ids
+        for i in np.flatnonzero(~plain).tolist():
+            out[i] = np.array(self.tokenizer.encode(of[i], add_special_tokens=False).ids, np.uint32).tobytes()
+        return np.frombuffer(b"".join(out), np.uint32), np.fromiter(map(len, out), np.int64, len(out)) // 4
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids end to end, and where each text's ids begin (n + 1)."""
@@ -116,20 +140,21 @@ class WordEncoder:
             split = split.combine_chunks()
         bounds = split.offsets.to_numpy().astype(np.int64)
         coded = split.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
-        words, kept = coded.dictionary.to_pylist(), len(self.words)
-        known = np.fromiter((self.words.get(w, -1) for w in words), np.int64, len(words))
+        # Not ``to_pylist``, which makes an Arrow scalar of each word first.
+        words, kept = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), len(self.words)
+        known = np.fromiter(map(self.words.get, words, repeat(-1)), np.int64, len(words))
         # Words too long to keep are numbered last: the next pass overwrites them.
         long = np.asarray(pc.binary_length(coded.dictionary)) > CACHE_LENGTH
         new = np.flatnonzero(known < 0)
         new = new[np.argsort(long[new], kind="stable")]
-        self._add([self.word(words[i]) for i in new])
+        self._add(*self._encoded(coded.dictionary.take(pa.array(new)), [words[i] for i in new.tolist()]))
         known[new] = kept + np.arange(len(new))
         codes = known[coded.indices.to_numpy(zero_copy_only=False)] if len(coded) else np.zeros(0, np.int64)
         per_word = self.bounds[codes + 1] - self.bounds[codes]
         stops = np.concatenate([[0], np.cumsum(per_word)])
         ids = self.flat[np.arange(stops[-1]) + np.repeat(self.bounds[codes] - stops[:-1], per_word)]
         short = new[: len(new) - int(long[new].sum())]
-        self.words.update((words[i], kept + n) for n, i in enumerate(short.tolist()))
+        self.words.update(zip(map(words.__getitem__, short.tolist()), range(kept, kept + len(short)), strict=True))
         if len(self.words) > CACHE_WORDS:
             self._forget()
         return ids, stops[bounds - bounds[0]]

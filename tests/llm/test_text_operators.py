@@ -77,6 +77,24 @@ def test_word_encoder_equals_tokenizer():
             assert ids[bounds[i] : bounds[i + 1]].tolist() == tok.encode(t or "", add_special_tokens=False).ids, t
 
 
+def test_new_words_are_encoded_together(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = packing.vocabulary_file()
+    tok, encoder, calls = Tokenizer.from_file(path), packing.WordEncoder(path), []
+    encode = encoder._piece
+    monkeypatch.setattr(encoder, "_piece", lambda piece: calls.append(piece) or encode(piece))
+    monkeypatch.setattr(packing, "CACHE_PIECES", 40)
+    odd = ["\u00ad", "don't", "I'LL", "\u0130x", "<s>", "#$%&|<>", "\u017fo\u00df\u00b2", "a\u00a0b\u0085c", "'", "x" * 60, "X" * 60 + "!", "\x1c\x1d", "\u65e5\u672c"]
+    texts = [" ".join(f"{w}{i // 4}{end}" for i, end in enumerate(("", ",", ".", ";") * 5)) for w in ("Abra", "abra", "\u00c4bra")] + odd + [" ".join(odd), "", None, " \n"]
+    for _ in range(2):
+        ids, bounds = encoder.ids(pa.array(texts, pa.string()))
+        for i, t in enumerate(texts):
+            assert ids[bounds[i] : bounds[i + 1]].tolist() == tok.encode(t or "", add_special_tokens=False).ids, t
+    # Words that differ in case and closing signs alone share a piece, asked for once a pass.
+    assert calls.count("abra") == 1 and calls.count("x" * 60) <= 2
+
+
 def test_packing_places_every_piece_once(make_docs):
     texts = some_texts(300) + ["word " * 5000]
     docs = make_docs(texts)
