@@ -608,3 +608,19 @@ def test_hits_equal_brute_force(spark, make_docs, limit):
     assert clean == {i for i, x in out.items() if not x[1]}
     empty = decontaminate.find_hits(make_docs(texts), bench.limit(0), broadcast_bytes=limit).collect()
     assert all(r.n_hit == 0 for r in empty)
+
+
+def test_runs_are_the_fewest_lines_that_are_long_enough(make_docs):
+    rng = random.Random(41)
+    texts = [" ".join("w" * rng.choice((1, 3, 20, 45)) + rng.choice(".!?") for _ in range(n)) for n in (1, 2, 3, 7, 60, 200)] + ["x. " * 30 + "y" * 70 + ".", "a. " * 120, ""]
+    docs = make_docs([(i, t) for i, t in enumerate(texts)])
+    own = docs.select(F.col("doc_id").alias("ord"), F.hash("text").alias("text_key"), "text")
+    cut = {r.doc_id: [x.strip() for x in r.x] for r in docs.select("doc_id", line_dedup.lines(F.col("text")).alias("x")).collect()}
+    got = line_dedup._runs(own).collect()
+    assert {r.m for r in got} > set(range(2, line_dedup.FEW + 2))
+    hashes = {}
+    for r in got:
+        sizes = [len(x) for x in cut[r.ord][r.s : r.s + r.m]]
+        assert len(sizes) == r.m and sum(sizes) >= line_dedup.MIN_CHARS and (r.m == 2 or sum(sizes[:-1]) < line_dedup.MIN_CHARS)
+        hashes.setdefault(tuple(cut[r.ord][r.s : r.s + r.m]), set()).add((r.h1, r.h2))
+    assert all(len(x) == 1 for x in hashes.values()) and len({y for x in hashes.values() for y in x}) == len(hashes)
