@@ -447,6 +447,23 @@ def test_line_dedup_on_repeated_rows_empty_tables_long_texts_and_clashes(spark,
     assert [len(x) for x in held_against_brute_force(make_docs, [long, "n " + long[:-9]])][0] == len(long)
 
 
+def test_words_behind_a_stretch_count_where_lines_are_blank(make_docs):
+    passage = "A passage that is told here at some length, so it makes a run. It has a second sentence of its own, which is long as well. "
+    behind = "".join(f"{chr(97 + i % 26)} \n \n " for i in range(35))
+    cleaned = held_against_brute_force(make_docs, [passage + behind + "one", passage + behind + "two"])
+    assert cleaned[1].split() == ["two"]
+
+
+def test_rows_of_lines_stay_in_compiled_code(make_docs):
+    docs = make_docs(["One line here. Another line there.", "é \x0b x"])
+    own = docs.select(F.col("doc_id").alias("ord"), F.hash("text").alias("text_key"), "text")
+    plan = line_dedup._runs_and_sizes(own)._jdf.queryExecution().executedPlan()
+    code = docs.sparkSession.sparkContext._jvm.org.apache.spark.sql.execution.debug.package.codegenString(plan)
+    assert max(int(x) for x in re.findall(r"maxMethodCodeSize:(\d+)", code)) < 8000
+    # Lines are cut once, before they become rows.
+    assert plan.toString().count("regexp_extract_all(text") == 1
+
+
 def test_line_dedup_runs_no_python(make_docs):
     plan = line_dedup.deduplicate(make_docs(["a. b. c."]))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
