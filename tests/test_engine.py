@@ -409,3 +409,49 @@ def test_distances_are_counted_without_writing_pairs(spark, monkeypatch):
     # 256 sources are bits of one row, so the vertices of two blocks bound what a round writes.
     assert max(rows) <= 2 * n
     assert workload.distance_histogram(g, None, few.limit(0)).collect() == []
+
+
+def _far_apart(rng, ring):
+    """A random part, a ring, a hub of 60 in-edges, and a fringe without in-edges."""
+    some = [(rng.randrange(400), rng.randrange(400)) for _ in range(1600)]
+    ring = [(400 + i, 400 + (i + 1) % ring) for i in range(ring)] + [(5, 400)]
+    return some + ring + [(i, 399) for i in range(60)] + [(600 + i, i) for i in range(40)]
+
+
+def test_distances_write_no_round(spark, monkeypatch):
+    rng = random.Random(47)
+    g = graph(spark, _far_apart(rng, 70))
+    n, written = g.vertices.count(), []
+    write = query.settled
+
+    def counting(df):
+        out = write(df)
+        written.append(out.count())
+        return out
+
+    monkeypatch.setattr(query, "settled", counting)
+    told = workload.distance_histogram(g).collect()
+    assert max(r.hops for r in told) >= 69
+    # A table of sources, however many hops: not a table for each hop.
+    assert sum(written) <= n
+    written.clear()
+    matrix = query.within_hops(g.edges, g.vertices.select("vid"), None)
+    assert sum(written) <= n
+    assert sorted(map(tuple, told)) == sorted(map(tuple, matrix.groupBy("hops").count().collect()))
+
+
+def test_distances_by_tasks_and_by_rounds_agree(spark, monkeypatch):
+    g = graph(spark, _far_apart(random.Random(53), 5))
+    strange = spark.createDataFrame([(-7,), (10**12,), (None,), (3,), (605,)], "vid long")
+    few = g.vertices.where("vid % 3 = 1").select("vid")
+    for sources, k, backward in ((few.union(strange), 2, True), (few, 0, False)):
+        by_task = query.within_hops(g.edges, sources, k, backward)
+        counted = query.counted_by_hops(g.edges, sources.where("vid is not null"), k)
+        with monkeypatch.context() as m:
+            m.setattr(query.reaching, "MOST_EDGES", 10)
+            by_round = query.within_hops(g.edges, sources, k, backward)
+            assert query.counted_by_hops(g.edges, sources.where("vid is not null"), k) == counted
+        assert by_task.schema == by_round.schema
+        rows = sorted(map(tuple, by_task.collect()))
+        assert rows == sorted(map(tuple, by_round.collect())) and len(rows) == len(set(rows))
+    assert query.within_hops(g.edges.limit(0), few, None).collect() == []
