@@ -455,3 +455,22 @@ def test_distances_by_tasks_and_by_rounds_agree(spark, monkeypatch):
         rows = sorted(map(tuple, by_task.collect()))
         assert rows == sorted(map(tuple, by_round.collect())) and len(rows) == len(set(rows))
     assert query.within_hops(g.edges.limit(0), few, None).collect() == []
+
+
+def test_nearest_of_many_columns_keep_ties_by_id():
+    import numpy as np
+    import pyarrow as pa
+
+    from hopreach.operators import nearest
+
+    rng = np.random.default_rng(5)
+    rows = rng.integers(-2, 3, (700, 6)).astype(float)
+    rows[::9] = rows[0] + 1
+    rows[(rows == 0).all(axis=1)] = 1
+    a, b = (nearest.Block(pa.array(x.tolist(), pa.list_(pa.float64()))) for x in (rows[:40], rows))
+    ids = rng.permutation(700)
+    i, far, dst = nearest._best(a, b, np.ones(700, int), np.arange(700), ids, 4)
+    every, all_ids = nearest._far(a, b, np.repeat(np.arange(40), 700), np.tile(np.arange(700), 40)).reshape(40, 700), np.argsort(ids)
+    for n in range(40):
+        want = sorted(zip(every[n, all_ids].tolist(), range(700)))[:4]
+        assert list(zip(far[i == n].tolist(), dst[i == n].tolist())) == want
